@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import common as C
-from . import packing, recipes, simhash, warc
+from . import mixing, packing, quality, recipes, secrets, simhash, toxicity, warc
 
 
 def op1_warc_bundles(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -26,12 +26,34 @@ def op4_simhash_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.near_duplicates(docs).select("doc_id", "fingerprint", "component_id")
 
 
+def op5_secret_entropy(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = C.table(spark, sf_dir, "documents").select("doc_id", "text")
+    return secrets.scanned(docs).select("doc_id", "n_assign", "n_access", "n_hex", "base_sha256", "spans")
+
+
+def op6_cube_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = C.table(spark, sf_dir, "documents").select("doc_id", "text", "source")
+    return mixing.mixed(docs).select("doc_id", "size", "source_size", "target", "taken")
+
+
+def op7_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = C.table(spark, sf_dir, "documents").select("doc_id", "text")
+    return quality.judged(docs).select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept")
+
+
+def op8_toxicity_chain(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Probabilities of the chain's categories and the toxic verdict for every document."""
+    docs = C.table(spark, sf_dir, "documents").select("doc_id", "text")
+    model, _, _ = toxicity.train_chain(docs, C.table(spark, sf_dir, "labels"))
+    return toxicity.scored(docs, model).select("doc_id", F.round("p_low_quality", 6).alias("p_low_quality"), F.round("p_toxic", 6).alias("p_toxic"), "toxic")
+
+
 def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.packed(C.table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_warc_bundles, op2_exact_dedup, op4_simhash_dedup, op10_packing)}
+    return {f.__name__: f for f in (op1_warc_bundles, op2_exact_dedup, op4_simhash_dedup, op5_secret_entropy, op6_cube_mixing, op7_quality_rules, op8_toxicity_chain, op10_packing)}
 
 
 def oracle_sql() -> dict[str, str]:
