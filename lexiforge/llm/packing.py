@@ -19,6 +19,8 @@ after that, in lower case; the cache is emptied when it has grown to a bound.
 from __future__ import annotations
 
 import heapq
+import os
+import re
 import zlib
 from array import array
 from collections.abc import Callable, Iterator, Sequence
@@ -35,27 +37,61 @@ from . import common as C
 PIECES = C.schema(doc_id=C.LONG, start=C.LONG, length=C.LONG, ids_crc32=C.LONG, doc_tokens=C.LONG, sequence_id=C.LONG, offset=C.LONG)
 
 
+#: Letters (lower case, Latin-1), single digits, and runs of other ASCII signs are pre-tokens of their own.
+PARTS = re.compile("[a-zß-öø-ÿ]+|[0-9]|[!-&(-/:-@[-`{-~]+")
+WORD_END = "</w>"
+
+
 class WordEncoder:
-    """Ids of a text by way of its words; equal to encoding the whole text if no pre-token spans blanks."""
+    """Ids of a text by way of its words; equal to encoding the whole text if no pre-token spans blanks.
+
+    A new word that consists of plain letters, digits and signs is put together from its pre-tokens; many
+    unknown pre-tokens are encoded as one text, which is cut again after each id that ends a pre-token.
+    """
 
-    def __init__(self, path: str, most_words: int = 500_000):
+    def __init__(self, path: str, most_words: int = 1_000_000):
+        os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # a task has one core
         from tokenizers import Tokenizer
 
         self.tokenizer, self.known, self.most = Tokenizer.from_file(path), {}, most_words
+        self.ends = np.zeros(self.tokenizer.get_vocab_size(), bool)
+        self.ends[[i for t, i in self.tokenizer.get_vocab().items() if t.endswith(WORD_END)]] = True
+
+    def learn_parts(self, parts: list[str]) -> None:
+        for k in range(0, len(parts), 4096):
+            some = parts[k : k + 4096]
+            ids = np.array(self.tokenizer.encode(" ".join(some), add_special_tokens=False).ids, np.uint32)
+            cuts = np.flatnonzero(self.ends[ids]) + 1
+            if len(cuts) != len(some):
+                raise ValueError("a pre-token has no id that ends it")
+            for part, a, b in zip(some, [0, *cuts.tolist()], cuts.tolist()):
+                self.known[part.encode()] = ids[a:b].tobytes()
 
     def learn(self, words: list[bytes]) -> None:
-        for w, e in zip(words, self.tokenizer.encode_batch_fast([w.decode() for w in words], add_special_tokens=False)):
-            self.known[w] = array("I", e.ids).tobytes()
+        known, parts_of, whole = self.known, {}, []
+        for w in words:
+            text = w.decode().lower()
+            parts = PARTS.findall(text)
+            if "<|" not in text and sum(map(len, parts)) == len(text):
+                parts_of[w] = parts
+            else:
+                whole.append(w)
+        self.learn_parts([x for x in {x for parts in parts_of.values() for x in parts} if x.encode() not in known])
+        for w, parts in parts_of.items():
+            if len(parts) > 1 or w not in known:
+                known[w] = b"".join(known[x.encode()] for x in parts)
+        for w in whole:
+            known[w] = array("I", self.tokenizer.encode(w.decode(), add_special_tokens=False).ids).tobytes()
 
     def encode(self, texts: Sequence[bytes], end_id: int) -> Iterator[np.ndarray]:
         # bytes split at the ASCII blanks alone; the tokenizer lower-cases all but its special tokens
         split = [(t if b"<|" in t else t.lower()).split() for t in texts]
         words = set().union(*split)
-        missing = [w for w in words if w not in self.known]
+        missing = words.difference(self.known)
         if len(self.known) + len(missing) > self.most:
             self.known.clear()
-            missing = list(words)
-        self.learn(missing)
+            missing = words
+        self.learn(list(missing))
         end = array("I", [end_id]).tobytes()
         for own in split:
             yield np.frombuffer(b"".join(map(self.known.__getitem__, own)) + end, np.uint32)
