@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import common as C
-from . import mixing, packing, quality, recipes, secrets, simhash, toxicity, warc
+from . import mixing, packing, quality, recipes, secrets, simhash, suffix, toxicity, trie_counts, warc
 
 
 def op1_warc_bundles(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -21,6 +21,10 @@ def op2_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return recipes.exact_groups(C.table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
+def op3_trie_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return trie_counts.token_counts(C.table(spark, sf_dir, "documents").select("doc_id", "text"))
+
+
 def op4_simhash_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = C.table(spark, sf_dir, "documents").select("doc_id", "text")
     return simhash.near_duplicates(docs).select("doc_id", "fingerprint", "component_id")
@@ -48,12 +52,17 @@ def op8_toxicity_chain(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.scored(docs, model).select("doc_id", F.round("p_low_quality", 6).alias("p_low_quality"), F.round("p_toxic", 6).alias("p_toxic"), "toxic")
 
 
+def op9_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = C.table(spark, sf_dir, "documents").select("doc_id", "text")
+    return suffix.without_repeats(docs).select("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256")
+
+
 def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.packed(C.table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_warc_bundles, op2_exact_dedup, op4_simhash_dedup, op5_secret_entropy, op6_cube_mixing, op7_quality_rules, op8_toxicity_chain, op10_packing)}
+    return {f.__name__: f for f in (op1_warc_bundles, op2_exact_dedup, op3_trie_token_counts, op4_simhash_dedup, op5_secret_entropy, op6_cube_mixing, op7_quality_rules, op8_toxicity_chain, op9_suffix_dedup, op10_packing)}
 
 
 def oracle_sql() -> dict[str, str]:
