@@ -153,7 +153,7 @@ def select_words(labelled: DataFrame, categories: int, most_words: int, least_do
     return [w.encode() for w in chosen]
 
 
-def train_chain(docs: DataFrame, labels: DataFrame, *, chain: Sequence[tuple[str, str, int]] = CHAIN, most_rows: int = 12_000, most_words: int = 512, least_docs: int = 5) -> tuple[Chain, np.ndarray, np.ndarray]:
+def train_chain(docs: DataFrame, labels: DataFrame, *, chain: Sequence[tuple[str, str, int]] = CHAIN, most_rows: int = 16_000, most_words: int = 1024, least_docs: int = 4) -> tuple[Chain, np.ndarray, np.ndarray]:
     """(model, labels of its sample, their out-of-fold probabilities)."""
     C.bound_batches(docs.sparkSession)
     labelled = sample_labelled(docs, labels, chain, most_rows)
