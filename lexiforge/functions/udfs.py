@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import re
 from collections.abc import Callable
 
 import pandas as pd
@@ -29,7 +28,7 @@ def arrow_tokens(col: Column | str, analyzer: Callable[[str], list[str]] = lette
     return run(col)
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def similarity_agg(c12: pd.Series, c21: pd.Series, h1: pd.Series, h2: pd.Series) -> float:
     """Greatest pair score of a group, as a grouped aggregate (the engine itself uses built-in functions)."""
     return float((pd.concat([c12, c21], axis=1).min(axis=1) / (h1.astype(float) * h2.astype(float))).max())
@@ -40,9 +39,7 @@ class Tokenize:
     """SQL: select * from tokenize('some text')."""
 
     def eval(self, text: str):
-        for i, t in enumerate(re.split(r"[\W_]+", text.lower()) if text else []):
-            if t:
-                yield i, t
+        yield from enumerate(letters_and_digits(text) if text else [])
 
 
 @F.udtf(returnType="doc_id: bigint, tf: bigint")
