@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from . import common as C
 from . import mixing, packing, quality, recipes, secrets, simhash, suffix, toxicity, trie_counts, warc
+from .oracles import ORACLES
 
 
 def op1_warc_bundles(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -66,21 +67,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return ORACLES
-
-
-ORACLES = {
-    "op1_warc_bundles": """
-        with p as (select page_id, coalesce(encode(html), ''::blob) as b from pages),
-        q as (select page_id, octet_length(b) as n, sha256(b) as d from p),
-        r as (select *, case when n >= 100 then min(page_id) over (partition by d, n >= 100) end as f from q)
-        select page_id, n::bigint as payload_bytes, d as payload_digest,
-          case when f is null or f = page_id then 'response' else 'revisit' end as record_type,
-          case when f <> page_id then f end as refers_to from r""",
-    "op2_exact_dedup": """
-        with d as (select doc_id, length(coalesce(text, '')) as n,
-          sha256(regexp_replace(coalesce(text, ''), '[\\x20\\x09-\\x0D]', '', 'g')) as h from documents)
-        select doc_id, first_value(doc_id) over w as keep_id, count(*) over (partition by h)::bigint as group_size,
-          doc_id = first_value(doc_id) over w as kept, h as text_sha256
-        from d window w as (partition by h order by n desc, doc_id)""",
-}
+    return dict(ORACLES)
