@@ -7,9 +7,9 @@ along directions of the null space of the balance equations (here: number of doc
 words), so both totals stay what they were expected to be, until all but a few are 0 or 1.
 
 A source is dealt into blocks of bounded size; a block leaves at most two undecided documents (one per
-equation), and what blocks leave is dealt into fewer blocks, until a source has one block. Its last few are
-the landing problem: the outcome with the words nearest to their expectation is taken. In a block, long
-documents are decided first, so that what is left to land is short.
+equation), and what blocks leave is dealt into fewer blocks, until a source has one block. Its last few and
+its shortest documents are the landing problem: of their outcomes the one nearest to the expected words and
+documents is taken. In a block, long documents are decided first, so that what is left to land is short.
 
 Nulls: a null text has size 0, a null source is a source of its own (last in the order). Documents without
 words are decided like others, for copies, but take no words. Repeated rows are decided each for itself.
@@ -22,6 +22,7 @@ import itertools
 import random
 from collections.abc import Iterator, Sequence
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -89,11 +90,29 @@ def settle(units: Sequence[int], p: list[float]) -> list[int]:
 
 
 def land(units: Sequence[int], sizes: Sequence[float], p: list[float]) -> None:
-    """Of the few outcomes, the one whose words and then documents come nearest to the expectation."""
-    words, docs = sum(sizes[i] * p[i] for i in units), sum(p[i] for i in units)
-    best = min(itertools.product((0.0, 1.0), repeat=len(units)), key=lambda x: (abs(sum(sizes[i] * v for i, v in zip(units, x)) - words), abs(sum(x) - docs), x))
-    for i, v in zip(units, best):
-        p[i] = v
+    """Of all outcomes of the last units, the one nearest to the expected words and documents.
+
+    Differences count in documents (words over the mean size of the units), those of words twenty times as much.
+    """
+    if not units:
+        return
+    size, chance = np.array([sizes[i] for i in units], float), np.array([p[i] for i in units])
+    outcomes = np.arange(1 << len(units))[:, None] >> np.arange(len(units)) & 1
+    cost = ((outcomes @ size - size @ chance) / max(size.mean(), 1.0)) ** 2 + (outcomes.sum(1) - chance.sum()) ** 2 / 20
+    for i, v in zip(units, outcomes[np.argmin(np.round(cost, 9))].tolist()):
+        p[i] = float(v)
+
+
+def decide(sizes: Sequence[float], p: list[float], rng: random.Random, last: bool, landing: int = 12) -> None:
+    """Decides a block in place, sizes descending. The last block of a source keeps its shortest documents
+    for the landing problem, so that their sizes can make up for what is left open."""
+    cut = max(0, len(p) - landing) if last else len(p)
+    head = p[:cut]
+    left = flight(sizes[:cut], head, rng)
+    p[:cut] = head
+    if last:
+        land([*left, *(i for i in range(cut, len(p)) if EPS < p[i] < 1 - EPS)], sizes, p)
+        p[:] = [float(round(x)) for x in p]
 
 
 def block_task(names: list[str], seed: int):
@@ -105,9 +124,7 @@ def block_task(names: list[str], seed: int):
         def decided() -> pa.RecordBatch:
             table = pa.concat_batches(held)
             sizes, p, blocks = (table.column(c).to_pylist() for c in ("size", "p", "blocks"))
-            left = flight(sizes, p, random.Random(f"{seed}/{key}"))
-            if blocks[0] <= 1:
-                land(left, sizes, p)
+            decide(sizes, p, random.Random(f"{seed}/{key}"), blocks[0] <= 1)
             return table.set_column(table.schema.get_field_index("p"), "p", pa.array(p, pa.float64()))
 
         for batch in batches:
