@@ -70,6 +70,12 @@ def with_row_key(docs: DataFrame, tag: str = "rows") -> DataFrame:
         return docs.select("*", F.xxhash64("_metadata.file_path").alias("__file"), F.col("_metadata.row_index").alias("__row"))
 
 
+def held(df: DataFrame, keep: Sequence[str], **columns) -> DataFrame:
+    """keep and new columns, computed once a row: a one-row generator, through which the optimizer moves no
+    filter. Without it, a filter on a result would repeat these expressions inside every lambda that uses them."""
+    return df.select(*keep, F.inline(F.array(F.struct(*(c.alias(k) for k, c in columns.items())))))
+
+
 def attach(rows: DataFrame, groups: DataFrame, key: str, count: str, total: int | None = None) -> DataFrame:
     """Left join of rows to a *written* table of groups (one row a key), with no hot key in one task.
 
