@@ -92,13 +92,13 @@ def settle(units: Sequence[int], p: list[float]) -> list[int]:
 def land(units: Sequence[int], sizes: Sequence[float], p: list[float]) -> None:
     """Of all outcomes of the last units, the one nearest to the expected words and documents.
 
-    Differences count in documents (words over the mean size of the units), those of words twenty times as much.
+    Differences count in documents (words over the mean size of the units), and those of words weigh more.
     """
     if not units:
         return
     size, chance = np.array([sizes[i] for i in units], float), np.array([p[i] for i in units])
     outcomes = np.arange(1 << len(units))[:, None] >> np.arange(len(units)) & 1
-    cost = ((outcomes @ size - size @ chance) / max(size.mean(), 1.0)) ** 2 + (outcomes.sum(1) - chance.sum()) ** 2 / 20
+    cost = ((outcomes @ size - size @ chance) / max(size.mean(), 1.0)) ** 2 + (outcomes.sum(1) - chance.sum()) ** 2 / 400
     for i, v in zip(units, outcomes[np.argmin(np.round(cost, 9))].tolist()):
         p[i] = float(v)
 

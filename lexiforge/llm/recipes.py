@@ -29,14 +29,15 @@ MIX = np.uint64(0x9E3779B97F4A7C15)
 WINDOW = 8
 
 
-def cuts(data: np.ndarray, mean_bits: int) -> np.ndarray:
-    """Ends of windows of eight bytes whose hash starts with mean_bits zero bits."""
-    if data.size < WINDOW:
-        return np.empty(0, np.int64)
-    x = data.astype(np.uint64)
-    for shift in (1, 2, 4):
-        x = x[:-shift] | (x[shift:] << np.uint64(8 * shift))
-    return np.flatnonzero((x * MIX) >> np.uint64(64 - mean_bits) == 0) + WINDOW
+def cuts(data: np.ndarray, mean_bits: int, piece: int = 1 << 21) -> np.ndarray:
+    """Ends of windows of eight bytes whose hash starts with mean_bits zero bits; a piece of data at a time."""
+    found = [np.empty(0, np.int64)]
+    for start in range(0, data.size - WINDOW + 1, piece):
+        x = data[start : start + piece + WINDOW - 1].astype(np.uint64)
+        for shift in (1, 2, 4):
+            x = x[:-shift] | (x[shift:] << np.uint64(8 * shift))
+        found.append(np.flatnonzero((x * MIX) >> np.uint64(64 - mean_bits) == 0) + WINDOW + start)
+    return np.concatenate(found)
 
 
 def chunk_ends(ends: Sequence[int], size: int, least: int, most: int) -> list[int]:

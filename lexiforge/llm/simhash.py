@@ -17,7 +17,7 @@ in linking; a component of such rows alone has a null component_id. Repeated row
 from __future__ import annotations
 
 import itertools
-from collections.abc import Iterable, Iterator, Sequence
+from collections.abc import Iterator, Sequence
 
 import numpy as np
 import pyarrow as pa
@@ -50,9 +50,11 @@ def fingerprints(groups: list[list[int]]) -> np.ndarray:
     out = np.zeros(len(groups), np.uint64)
     weights = np.uint64(1) << np.arange(BITS, dtype=np.uint64)
     for i, h in enumerate(groups):
-        if h:
-            bits = np.unpackbits(np.array(h, np.uint64).astype("<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
-            out[i] = weights[bits.sum(0, dtype=np.int64) * 2 > len(h)].sum(dtype=np.uint64)
+        set_ = np.zeros(BITS, np.int64)
+        for k in range(0, len(h), 1 << 16):  # a long text's hashes a piece at a time
+            bits = np.unpackbits(np.array(h[k : k + (1 << 16)], np.uint64).astype("<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
+            set_ += bits.sum(0, dtype=np.int64)
+        out[i] = weights[set_ * 2 > len(h)].sum(dtype=np.uint64)
     return out
 
 
@@ -127,7 +129,7 @@ def lanes_in(mask: int) -> Iterator[int]:
         mask ^= low
 
 
-def stars(prints: Sequence[int], radius: int, parts: Sequence[int] | None = None) -> list[tuple[int, int]]:
+def stars(prints: Sequence[int], radius: int) -> list[tuple[int, int]]:
     """Links (member, root) of the components of a block. Prints are distinct, as unsigned numbers."""
     full = (1 << len(prints)) - 1
     planes, alive, out = planes_of(prints), full, []

@@ -29,6 +29,7 @@ from . import common as C
 from .packing import tokenizer_path
 
 BLANK_MARK = "▁"  # stands for the blank before a word
+DEPTH = 256  # characters of a path that are held for the next pre-token; longer ones share no more
 SHIFT = 40  # terminals hold (cost << SHIFT) + tokens, so that one sum adds both
 
 
@@ -67,8 +68,9 @@ class UnigramTrie:
             text = BLANK_MARK + word
             shared = sum(1 for _ in takewhile(lambda x: x[0] == x[1], zip(before, text)))
             del path[shared + 1 :]
+            state = path[-1]
             for c in text[shared:]:
-                base, tokens, open_ = path[-1]
+                base, tokens, open_ = state
                 best, count, going = None, 0, []
                 for node, score, n in (*open_, (root, base, tokens)):
                     if found := node.get(c):
@@ -80,10 +82,12 @@ class UnigramTrie:
                 width = len(c.encode("utf-8", "surrogatepass"))
                 if best is None or (base + byte_score * width, -tokens - width) > (best, -count):
                     best, count = base + byte_score * width, tokens + width
-                path.append((best, count, going))
+                state = (best, count, going)
+                if len(path) <= DEPTH:
+                    path.append(state)
             self.nodes += len(text) - shared
-            before = text
-            self.known[word] = (-path[-1][0] << SHIFT) + path[-1][1]
+            before = text[: len(path) - 1]
+            self.known[word] = (-state[0] << SHIFT) + state[1]
 
     def totals(self, texts: Sequence[bytes]) -> Iterator[tuple[int, int, int]]:
         """(pre-tokens, tokens, score) of each text."""

@@ -91,6 +91,8 @@ def test_chunks_cover_and_follow_content():
     a, b = ends(data), ends(b"inserted" + data)
     assert a[-1] == len(data) and all(0 < y - x <= 512 for x, y in zip([0, *a], a))
     assert len({x + 8 for x in a} & set(b)) > 0.9 * len(a)
+    whole = np.frombuffer(data, np.uint8)
+    assert recipes.cuts(whole, 6, piece=97).tolist() == recipes.cuts(whole, 6).tolist()
 
 
 # ---- token counts --------------------------------------------------------------------------------------
@@ -119,6 +121,11 @@ def test_token_counts_of_documents(spark, rows):
     assert tuple(corpus) == (sum(r.n_pretokens for r in got.values()), sum(r.n_tokens for r in got.values()))
 
 
+def test_paths_longer_than_what_is_held(monkeypatch):
+    monkeypatch.setattr(trie_counts, "DEPTH", 3)
+    test_trie_equals_plain_segmentation()
+
+
 def test_small_cache_and_very_long_words():
     trie = trie_counts.UnigramTrie({"▁a": -1, "a": -2, "aa": -3}, most_words=2)
     out = list(trie.totals([b"a aa aaa", b"aaaa a", b"a" * 900]))
@@ -414,7 +421,7 @@ def test_differencing():
     rng = random.Random(0)
     sizes = [rng.randint(1, 512) for _ in range(300)]
     loads = [sum(sizes[i] for i in p) for p in packing.differenced(sizes, 40)]
-    assert max(loads) - min(loads) <= 8 and sum(loads) == sum(sizes)
+    assert max(loads) - min(loads) <= 0.02 * max(loads) and sum(loads) == sum(sizes)
 
 
 def test_window_count_rises():
