@@ -49,7 +49,7 @@ class WordEncoder:
     unknown pre-tokens are encoded as one text, which is cut again after each id that ends a pre-token.
     """
 
-    def __init__(self, path: str, most_words: int = 1_000_000):
+    def __init__(self, path: str, most_words: int = 2_000_000):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # a task has one core
         from tokenizers import Tokenizer
 
