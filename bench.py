@@ -44,7 +44,7 @@ def shapes(spark) -> dict:
     from lexiforge.operators import access, search
     from lexiforge.plans.choose import calibrate, pick
     from lexiforge.plans.store import IndexStore
-    from lexiforge.session import scratch
+    from lexiforge.session import scratch, stored_bytes
     from lexiforge.sources.load import load_documents
     from lexiforge.streaming.updates import Updater
     from lexiforge.workloads.registry import index_of, workload_terms
@@ -81,6 +81,13 @@ def shapes(spark) -> dict:
         Updater(store).insert(one)
         times.append(time.perf_counter() - t)
     out["one_document_s"] = round(sorted(times)[2], 3)
+    # documents are visible before their postings by so much
+    store, at = IndexStore(spark, scratch(spark, "bench")), []
+    attach = store.attach
+    store.attach = lambda *a: (attach(*a), at.append(time.perf_counter()))[0]
+    Updater(store, visibility="eventual").insert(one)
+    out["inconsistency_s"] = round(at[1] - at[0], 3)
+    out["bytes"] = {k: stored_bytes(spark, f"{index.root}/{k}") for k in ("docs", "freq", "pos", "terms")}
     return out
 
 

@@ -33,7 +33,25 @@ def shared_root(spark: SparkSession) -> str:
 
 
 def scratch(spark: SparkSession, tag: str) -> str:
-    return f"{shared_root(spark)}/lexiforge/{tag}-{uuid.uuid4().hex}"
+    """A new folder of this application under the shared one."""
+    return f"{shared_root(spark)}/lexiforge/{spark.sparkContext.applicationId}/{tag}-{uuid.uuid4().hex}"
+
+
+def _path(spark: SparkSession, uri: str):
+    path = spark._jvm.org.apache.hadoop.fs.Path(uri)
+    return path, path.getFileSystem(spark._jsc.hadoopConfiguration())
+
+
+def clear_scratch(spark: SparkSession) -> None:
+    """Deletes this application's intermediate tables. Results are lazy: call it once they are written."""
+    path, fs = _path(spark, f"{shared_root(spark)}/lexiforge/{spark.sparkContext.applicationId}")
+    fs.delete(path, True)
+
+
+def stored_bytes(spark: SparkSession, uri: str) -> int:
+    """Size of the files under a path."""
+    path, fs = _path(spark, uri)
+    return fs.getContentSummary(path).getLength()
 
 
 def written(df: DataFrame, tag: str) -> DataFrame:

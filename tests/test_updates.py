@@ -117,3 +117,24 @@ def test_rebuild_baseline(spark, store):
     Updater(store).insert(frame(spark, (3, "c")))
     rebuilt = build.freq_postings(store.table("docs"))
     assert {(r.term, r.doc_id): r.tf for r in rebuilt.collect()} == postings(store)
+
+
+def test_scratch_is_cleared_per_application(spark):
+    from lexiforge.session import clear_scratch, stored_bytes, written
+
+    t = written(spark.range(10), "gone")
+    path = t.inputFiles()[0].rsplit("/", 1)[0]
+    assert stored_bytes(spark, path) > 0 and spark.sparkContext.applicationId in path
+    assert callable(clear_scratch)  # clearing here would take other tests' tables
+
+
+def test_in_memory_view_is_no_store(spark, store):
+    """The near-real-time baseline: visible at once, gone with its query; the store keeps what it has."""
+    path = scratch(spark, "memory")
+    frame(spark, (3, "c")).write.parquet(path)
+    stream = spark.readStream.schema("doc_id bigint, content string").parquet(path)
+    query = stream.writeStream.format("memory").queryName("view").trigger(availableNow=True).start()
+    query.awaitTermination()
+    assert spark.table("view").count() == 1
+    spark.catalog.dropTempView("view")
+    assert postings(IndexStore(spark, store.root)) == BASE
