@@ -7,14 +7,14 @@ one executor holds.
 
 from __future__ import annotations
 
-import tempfile
-import uuid
 from collections.abc import Sequence
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from ..session import scratch, shared_root, table, written
+
 #: A word is a run of anything but these ASCII blanks (space, tab to carriage return).
 WORD = r"[^\x20\x09-\x0D]+"
 BLANKS = " \t\n\x0b\x0c\r"
@@ -22,33 +22,6 @@ BLANKS = " \t\n\x0b\x0c\r"
 HOT_SHARE = 1024
 
 
-def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    return spark.read.parquet(f"{sf_dir}/{name}.parquet")
-
-
-def shared_root(spark: SparkSession) -> str:
-    """The shared folder of the session; only where none is set (tests), a local one."""
-    root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    if not root:
-        if not spark.sparkContext.master.startswith("local"):
-            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
-        root = f"file://{tempfile.mkdtemp(prefix='lexiforge-')}"
-        spark.conf.set("spark.checkpoint.dir", root)
-    return root.rstrip("/")
-
-
-def scratch(spark: SparkSession, tag: str) -> str:
-    return f"{shared_root(spark)}/lexiforge/{tag}-{uuid.uuid4().hex}"
-
-
-def written(df: DataFrame, tag: str) -> DataFrame:
-    """df as a written table: cuts the lineage and survives lost executors."""
-    spark = df.sparkSession
-    path = scratch(spark, tag)
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
-
 def bound_batches(spark: SparkSession, rows: int = 1000) -> None:
     """Arrow batches of whole texts must fit a Python worker: few rows each (default is 10,000)."""
     key = "spark.sql.execution.arrow.maxRecordsPerBatch"
@@ -104,13 +77,13 @@ def ranked(df: DataFrame, order: Sequence, name: str, tag: str) -> DataFrame:
     local = sorted_df.withColumn("__part", parts)
     counts = local.groupBy("__part").agg(F.count(F.lit(1)).alias("__n"))
     # one row a partition: bounded by the number of partitions, not by the data
-    from pyspark.sql import Window
-
     starts = counts.select("__part", (F.sum("__n").over(Window.orderBy("__part")) - F.col("__n")).alias("__start"))
     first = F.col("__at") - F.shiftleft(F.col("__part"), 33)
     return local.join(F.broadcast(starts), "__part").select(*cols, (first + F.col("__start")).alias(name))
 
 
+__all__ = ["attach", "bound_batches", "held", "ranked", "schema", "scratch", "shared_root", "table", "with_row_key", "written"]
+
 LONG, STR, BIN, INT = T.LongType(), T.StringType(), T.BinaryType(), T.IntegerType()
 
 
