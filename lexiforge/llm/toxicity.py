@@ -122,6 +122,15 @@ class Chain:
         return held_out
 
 
+def lowest_threshold(p: np.ndarray, y: np.ndarray, most_wrong: float = 0.0005) -> float:
+    """The lowest threshold (0.2 to 0.5) at which at most so many rows outside the category are flagged,
+    judged by out-of-fold probabilities; 0.5 if none is that clean or too few rows could tell."""
+    rest = p[y == 0]
+    if len(rest) < 1000:
+        return 0.5
+    return next((t for t in np.arange(20, 50) / 100 if (rest >= t).mean() <= most_wrong), 0.5)
+
+
 def sample_labelled(docs: DataFrame, labels: DataFrame, chain: Sequence[tuple[str, str, int]], most_rows: int) -> DataFrame:
     """(doc_id, text, y) of the labelled rows with the smallest hashes; written."""
     y = F.array(*(F.coalesce((F.col(label) == value).cast("int"), F.lit(0)) for _, label, value in chain)).alias("y")
@@ -175,7 +184,9 @@ def train_chain(docs: DataFrame, labels: DataFrame, *, chain: Sequence[tuple[str
         x[i, : len(words)] = np.unpackbits(np.frombuffer(r.x[:bits], np.uint8))[: len(words)]
         x[i, len(words) :] = np.frombuffer(r.x[bits:], np.float32)
     y = np.array([r.y for r in rows], np.float32).reshape(len(rows), len(chain))
-    return model, y, model.train(x, y)
+    held_out = model.train(x, y)
+    model.thresholds = tuple(lowest_threshold(held_out[:, k], y[:, k]) for k in range(len(chain)))
+    return model, y, held_out
 
 
 def score_task(model: Chain, names: Sequence[str]):
