@@ -49,7 +49,7 @@ def split_words(text: Column) -> Column:
 def measures(docs: DataFrame, carry: Sequence[str], *, text_col: str = "text", window: int = 5) -> DataFrame:
     """carry and the counts that rules are about."""
     text = F.coalesce(F.col(text_col), F.lit(""))
-    d = C.held(docs, carry, text=text, words=split_words(text))
+    d = docs.select(*carry, text.alias("text"), split_words(text).alias("words"))
     lines = F.filter(F.split("text", "\n", -1), lambda x: x.rlike(r"[^\x20\x09-\x0D]"))
     places = F.when(F.size("words") >= window, F.sequence(F.lit(1), F.size("words") - (window - 1))).otherwise(F.array().cast("array<int>"))
 
@@ -57,22 +57,24 @@ def measures(docs: DataFrame, carry: Sequence[str], *, text_col: str = "text", w
         part = F.slice("words", i, window)
         return F.struct(F.xxhash64(part).alias("h"), F.hash(part).alias("g"), i.alias("i"))
 
-    d = C.held(
-        d, carry,
-        n_words=F.size("words").cast("long"),
-        word_chars=F.length(F.translate("text", C.BLANKS, "")).cast("long"),
-        n_symbols=(F.length("text") - F.length(F.translate("text", SYMBOLS, ""))).cast("long"),
-        lines=lines,
-        n_stop_words=F.size(F.filter("words", lambda w: F.lower(w).isin(*dict.fromkeys(STOP_WORDS)))).cast("long"),
-        windows=F.sort_array(F.transform(places, hashed)),
-    )
+    d = d.select(
+        *carry,
+        F.size("words").cast("long").alias("n_words"),
+        F.length(F.translate("text", C.BLANKS, "")).cast("long").alias("word_chars"),
+        (F.length("text") - F.length(F.translate("text", SYMBOLS, ""))).cast("long").alias("n_symbols"),
+        lines.alias("lines"),
+        F.size(F.filter("words", lambda w: F.lower(w).isin(*dict.fromkeys(STOP_WORDS)))).cast("long").alias("n_stop_words"),
+        F.sort_array(F.transform(places, hashed)).alias("windows"),
+    )
     n = F.size("windows")
     pairs = F.filter(F.arrays_zip(F.slice("windows", 1, F.greatest(n - 1, F.lit(0))).alias("a"), F.slice("windows", 2, F.greatest(n - 1, F.lit(0))).alias("b")), lambda x: (x["a"]["h"] == x["b"]["h"]) & (x["a"]["g"] == x["b"]["g"]))
     starts = F.sort_array(F.flatten(F.transform(pairs, lambda x: F.array(x["a"]["i"], x["b"]["i"]))))
     zero = F.struct(F.lit(0).alias("n"), F.lit(0).alias("end"))
     covered = F.aggregate(starts, zero, lambda s, i: F.struct((s["n"] + (i + window - F.greatest(s["end"], i))).alias("n"), (i + window).alias("end")), lambda s: s["n"])
+    # held: filters on the counts stay above them
     return C.held(
-        d, [*carry, "n_words", "word_chars", "n_symbols", "n_stop_words"],
+        d, carry,
+        n_words=F.col("n_words"), word_chars=F.col("word_chars"), n_symbols=F.col("n_symbols"), n_stop_words=F.col("n_stop_words"),
         n_lines=F.size("lines").cast("long"),
         n_dup_lines=(F.size("lines") - F.size(F.array_distinct("lines"))).cast("long"),
         n_repeat_words=covered.cast("long"),
