@@ -23,7 +23,7 @@ import os
 import re
 import zlib
 from array import array
-from collections.abc import Callable, Iterator, Sequence
+from collections.abc import Callable, Iterable, Iterator, Sequence
 from itertools import count
 
 import numpy as np
@@ -39,6 +39,7 @@ PIECES = C.schema(doc_id=C.LONG, start=C.LONG, length=C.LONG, ids_crc32=C.LONG,
 
 #: Letters (lower case, Latin-1), single digits, and runs of other ASCII signs are pre-tokens of their own.
 PARTS = re.compile("[a-zß-öø-ÿ]+|[0-9]|[!-&(-/:-@[-`{-~]+")
+SIGNS = b".,;:!?%&*#$"  # signs that often end a word; a run of signs is one pre-token
 WORD_END = "</w>"
 
 
@@ -57,29 +58,36 @@ class WordEncoder:
         self.ends = np.zeros(self.tokenizer.get_vocab_size(), bool)
         self.ends[[i for t, i in self.tokenizer.get_vocab().items() if t.endswith(WORD_END)]] = True
 
-    def learn_parts(self, parts: list[str]) -> None:
+    def learn_parts(self, parts: list[bytes]) -> None:
         for k in range(0, len(parts), 4096):
             some = parts[k : k + 4096]
-            ids = np.array(self.tokenizer.encode(" ".join(some), add_special_tokens=False).ids, np.uint32)
-            cuts = np.flatnonzero(self.ends[ids]) + 1
+            ids = np.array(self.tokenizer.encode(b" ".join(some).decode(), add_special_tokens=False).ids, "<u4")
+            cuts = (np.flatnonzero(self.ends[ids]) + 1).tolist()
             if len(cuts) != len(some):
                 raise ValueError("a pre-token has no id that ends it")
-            for part, a, b in zip(some, [0, *cuts.tolist()], cuts.tolist()):
-                self.known[part.encode()] = ids[a:b].tobytes()
+            data = ids.tobytes()
+            self.known.update(zip(some, (data[4 * a : 4 * b] for a, b in zip([0, *cuts], cuts))))
 
-    def learn(self, words: list[bytes]) -> None:
-        known, parts_of, whole = self.known, {}, []
+    def learn(self, words: Iterable[bytes]) -> None:
+        known, parts_of, whole, needed = self.known, [], [], set()
         for w in words:
-            text = w.decode().lower()
-            parts = PARTS.findall(text)
-            if "<|" not in text and sum(map(len, parts)) == len(text):
-                parts_of[w] = parts
+            body = w.rstrip(SIGNS)
+            if body.isalpha():  # ASCII letters, then signs
+                body = body.lower()
+                parts = (body, w[len(body) :]) if len(body) < len(w) else (body,)
             else:
-                whole.append(w)
-        self.learn_parts([x for x in {x for parts in parts_of.values() for x in parts} if x.encode() not in known])
-        for w, parts in parts_of.items():
-            if len(parts) > 1 or w not in known:
-                known[w] = b"".join(known[x.encode()] for x in parts)
+                text = w.decode().lower()
+                found = PARTS.findall(text)
+                if "<|" in text or sum(map(len, found)) != len(text):
+                    whole.append(w)
+                    continue
+                parts = tuple(x.encode() for x in found)
+            needed.update(parts)
+            if parts != (w,):
+                parts_of.append((w, parts))
+        self.learn_parts([x for x in needed if x not in known])
+        for w, parts in parts_of:
+            known[w] = b"".join(map(known.__getitem__, parts))
         for w in whole:
             known[w] = array("I", self.tokenizer.encode(w.decode(), add_special_tokens=False).ids).tobytes()
 
@@ -91,7 +99,7 @@ class WordEncoder:
         if len(self.known) + len(missing) > self.most:
             self.known.clear()
             missing = words
-        self.learn(list(missing))
+        self.learn(missing)
         end = array("I", [end_id]).tobytes()
         for own in split:
             yield np.frombuffer(b"".join(map(self.known.__getitem__, own)) + end, np.uint32)
