@@ -21,14 +21,19 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+_OWN_ROOTS: dict[str, str] = {}  # by application, where the session names no folder
+
+
 def shared_root(spark: SparkSession) -> str:
-    """The folder of spark.checkpoint.dir; a local one only where none is set and Spark is local."""
+    """The folder of spark.checkpoint.dir; one of our own only where none is set and Spark is in one process."""
     root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if not root:
         if not spark.sparkContext.master.startswith("local"):
             raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
-        root = f"file://{tempfile.mkdtemp(prefix='lexiforge-')}"
-        spark.conf.set("spark.checkpoint.dir", root)
+        app = spark.sparkContext.applicationId
+        if app not in _OWN_ROOTS:
+            _OWN_ROOTS[app] = f"file://{tempfile.mkdtemp(prefix='lexiforge-')}"
+        root = _OWN_ROOTS[app]
     return root.rstrip("/")
 
 
