@@ -52,7 +52,7 @@ def shapes(spark) -> dict:
     index = index_of(spark, SF_DIR)
     terms = workload_terms(index)
     out: dict = {"search": {}}
-    profile = calibrate(index, terms[1][1], int(CPUS))
+    profile = calibrate(index, terms[0][1], terms[3][1], int(CPUS))
     for band, term, df in terms:
         by = {"df": df, "scan": seconds(lambda t=term: search.scan(index, t)), "parallel": seconds(lambda t=term: search.parallel(index, t)), "sequential_256": seconds(lambda t=term: search.sequential(index, t, 256))}
         if df <= 20:

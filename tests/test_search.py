@@ -1,7 +1,7 @@
 import pytest
 
 from lexiforge.operators import search
-from lexiforge.plans.choose import PUBLISHED, LinearProfile, PointProfile, pick
+from lexiforge.plans.choose import PUBLISHED, LinearProfile, PointProfile, calibrate, pick
 from lexiforge.workloads import QUERIES
 from lexiforge.workloads.registry import index_of, workload_terms
 
@@ -50,6 +50,15 @@ def test_linear_profile():
     assert pick(10, p).strategy == "sequential" and pick(500, p).strategy == "parallel" and pick(1_000_000, p).strategy == "scan"
 
 
+def test_calibration(spark):
+    i = index_of(spark, SF)
+    terms = workload_terms(i)
+    p = calibrate(i, terms[0][1], terms[1][1], 4)
+    assert p.scan > 0 and p.fetch > 0 and p.shared_fetch >= 0
+    # one job per document loses against one scan at the latest when it takes longer than that
+    assert pick(int(p.scan / p.fetch) + 10, p).strategy != "sequential"
+
+
 def test_boolean_invariants(spark):
     i = index_of(spark, SF)
     a, b = ids(search.parallel(i, "in")), ids(search.parallel(i, "the"))
