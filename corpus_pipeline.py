@@ -12,7 +12,7 @@ from lexiforge.llm import stages
 STAGES = [
     ("toxicity", stages.toxicity_stage),
     ("exact_dedup", stages.exact_dedup_stage),
-    ("near_dedup", stages.near_dedup_stage),
+    ("near_dedup", stages.near_copies_stage),
     ("mixing", stages.mixing_stage),
     ("packing", stages.packing_stage),
 ]

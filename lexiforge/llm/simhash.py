@@ -22,7 +22,7 @@ from collections.abc import Iterator, Sequence
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -79,20 +79,20 @@ def with_fingerprint(docs: DataFrame, carry: Sequence[str], *, text_col: str = "
 # ---- bit-sliced comparison ------------------------------------------------------------------------
 
 
-def planes_of(prints: Sequence[int]) -> list[int]:
+def planes_of(prints: Sequence[int], width: int = BITS) -> list[int]:
     """Bit planes: lane i of plane b is bit b of print i."""
-    lanes = np.array(prints, np.uint64).astype("<u8").view(np.uint8).reshape(-1, 8)
+    lanes = np.frombuffer(b"".join(p.to_bytes(width // 8, "little") for p in prints), np.uint8).reshape(-1, width // 8)
     bits = np.unpackbits(lanes, axis=1, bitorder="little")
-    return [int.from_bytes(np.packbits(bits[:, b], bitorder="little").tobytes(), "little") for b in range(BITS)]
+    return [int.from_bytes(np.packbits(bits[:, b], bitorder="little").tobytes(), "little") for b in range(width)]
 
 
 def within(planes: Sequence[int], full: int, query: int, alive: int, radius: int) -> int:
     """Lanes of `alive` that differ from the query in at most `radius` bits."""
     counters = [0] * (radius + 1).bit_length()  # vertical counters, one integer per binary digit
-    live = alive
-    for b in range(0, BITS, 3):
+    live, width = alive, len(planes)
+    for b in range(0, width, 3):
         # a carry-save adder turns three planes into a sum and a carry plane
-        x, y, z = (p ^ full if query >> i & 1 else p for i, p in ((i, planes[i]) if i < BITS else (BITS, 0) for i in range(b, b + 3)))
+        x, y, z = (p ^ full if query >> i & 1 else p for i, p in ((i, planes[i]) if i < width else (width, 0) for i in range(b, b + 3)))
         u = x ^ y
         digits = (u ^ z, (x & y) | (u & z))
         over = 0
@@ -131,8 +131,13 @@ def lanes_in(mask: int) -> Iterator[int]:
 
 def stars(prints: Sequence[int], radius: int) -> list[tuple[int, int]]:
     """Links (member, root) of the components of a block. Prints are distinct, as unsigned numbers."""
+    return [(prints[i], prints[root]) for i, root in lane_stars(planes_of(prints), prints, radius)]
+
+
+def lane_stars(planes: Sequence[int], prints: Sequence[int], radius: int) -> list[tuple[int, int]]:
+    """The same links between lanes."""
     full = (1 << len(prints)) - 1
-    planes, alive, out = planes_of(prints), full, []
+    alive, out = full, []
     while alive:
         root = (alive & -alive).bit_length() - 1
         alive &= alive - 1
@@ -141,7 +146,7 @@ def stars(prints: Sequence[int], radius: int) -> list[tuple[int, int]]:
             found = within(planes, full, prints[front.pop()], alive, radius)
             alive &= ~found
             for i in lanes_in(found):
-                out.append((prints[i], prints[root]))
+                out.append((i, root))
                 front.append(i)
     return out
 
@@ -191,25 +196,29 @@ def link_task(radius: int):
     return run
 
 
-def near_links(prints: DataFrame, *, radius: int = 4, lanes: int = 1024, most_lanes: int = 8192) -> DataFrame:
-    """Links (a, b) whose components are those of all pairs within the radius; prints: distinct ``fp``."""
-    masks = schemes(prints.count(), radius, lanes)
-    signed = [(k, m - (1 << 64) if m >> 63 else m) for k, m in masks]
-    keyed = prints.select("fp", F.explode(F.array(*(F.struct(F.lit(k).alias("mask"), F.col("fp").bitwiseAND(F.lit(m)).alias("block")) for k, m in signed))).alias("k")).select("fp", "k.mask", "k.block")
-    sizes = keyed.groupBy("mask", "block").count().where(F.col("count") > most_lanes)
-    # at most (number of masks) * rows / most_lanes blocks are that large; Spark broadcasts them if they are few
-    large = C.written(sizes.select("mask", "block", F.ceil(2 * F.col("count") / most_lanes).cast("int").alias("parts")), "large-blocks")
+def in_units(keyed: DataFrame, by: list[str], name: str, most: int, weight: Column | None = None) -> DataFrame:
+    """Rows by block and ``unit``, sorted: blocks of a weight above `most` are cut into parts that all meet."""
+    sizes = keyed.groupBy(*by).agg(F.sum(F.lit(1) if weight is None else weight).alias("count")).where(F.col("count") > most)
+    # at most (number of keys a row) * rows / most blocks are that large; Spark broadcasts them if they are few
+    large = C.written(sizes.select(*by, F.ceil(2 * F.col("count") / most).cast("int").alias("parts")), "large-blocks")
     rows = keyed.withColumn("unit", F.lit(0))
     if large.take(1):
-        part = F.pmod(F.xxhash64("fp"), F.col("parts")).cast("int")
-        cut = keyed.join(large, ["mask", "block"])
+        part = F.pmod(F.xxhash64(name), F.col("parts")).cast("int")
+        cut = keyed.join(large, by)
         # part i meets part j in unit i * parts + j (i <= j); a row is in every unit that its part is in
         other = F.explode(F.sequence(F.lit(0), F.col("parts") - 1))
         cut = cut.withColumn("own", part).withColumn("other", other)
-        cut = cut.select("fp", "mask", "block", (F.least("own", "other") * F.col("parts") + F.greatest("own", "other") + 1).cast("int").alias("unit"))
-        rows = rows.join(large, ["mask", "block"], "left_anti").unionByName(cut)
-    rows = rows.repartition("mask", "block", "unit").sortWithinPartitions("mask", "block", "unit")
-    return rows.mapInArrow(link_task(radius), C.schema(a=C.LONG, b=C.LONG))
+        cut = cut.select(*keyed.columns, (F.least("own", "other") * F.col("parts") + F.greatest("own", "other") + 1).cast("int").alias("unit"))
+        rows = rows.join(large, by, "left_anti").unionByName(cut)
+    return rows.repartition(*by, "unit").sortWithinPartitions(*by, "unit")
+
+
+def near_links(prints: DataFrame, *, radius: int = 4, lanes: int = 1024, most_lanes: int = 8192) -> DataFrame:
+    """Links (a, b) whose components are those of all pairs within the radius; prints: distinct ``fp``."""
+    masks = schemes(prints.count(), radius, lanes)
+    signed = [(k, m - (1 << 64) if m >> 63 else m) for k, m in masks]
+    keyed = prints.select("fp", F.explode(F.array(*(F.struct(F.lit(k).alias("mask"), F.col("fp").bitwiseAND(F.lit(m)).alias("block")) for k, m in signed))).alias("k")).select("fp", "k.mask", "k.block")
+    return in_units(keyed, ["mask", "block"], "fp", most_lanes).mapInArrow(link_task(radius), C.schema(a=C.LONG, b=C.LONG))
 
 
 def near_duplicates(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", carry: Sequence[str] = (), size: int = 4, seed: int = 42, radius: int = 4) -> DataFrame:

@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import common as C
-from . import mixing, packing, recipes, simhash, toxicity
+from . import mixing, near, packing, recipes, simhash, toxicity
 
 KEY = ["__file", "__row"]
 Stage = Callable[[SparkSession, DataFrame, str], DataFrame]
@@ -31,15 +31,27 @@ def exact_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
     return keyed.join(dropped, KEY, "left_anti").select(*docs.columns)
 
 
+def first_of_each(keyed: DataFrame, rows: DataFrame, group: str) -> DataFrame:
+    """keyed without the rows that share their group with a row of smaller doc_id; rows: doc_id, the key, the group."""
+    best = F.min(F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", *KEY)).alias("best")
+    groups = C.written(rows.groupBy(group).agg(best, F.count(F.lit(1)).alias("n")).where("n > 1"), "near-groups")
+    member = C.attach(rows, groups, group, "n").where(F.col("best").isNotNull())
+    dropped = member.where((F.col("best.__file") != F.col("__file")) | (F.col("best.__row") != F.col("__row"))).select(*KEY)
+    return keyed.join(dropped, KEY, "left_anti")
+
+
 def near_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each component of near duplicates: the one with the smallest doc_id."""
+    """One document of each component of op4's contract (SimHash of four words, 4 bits): the one with the smallest doc_id."""
     keyed = C.with_row_key(docs)
     rows = C.written(simhash.near_duplicates(keyed, carry=KEY), "near")
-    best = F.min(F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", *KEY)).alias("best")
-    groups = C.written(rows.groupBy("root").agg(best, F.count(F.lit(1)).alias("n")).where("n > 1"), "near-groups")
-    member = C.attach(rows, groups, "root", "n").where(F.col("best").isNotNull())
-    dropped = member.where((F.col("best.__file") != F.col("__file")) | (F.col("best.__row") != F.col("__row"))).select(*KEY)
-    return keyed.join(dropped, KEY, "left_anti").select(*docs.columns)
+    return first_of_each(keyed, rows, "root").select(*docs.columns)
+
+
+def near_copies_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each component of near copies (five-word Jaccard of 0.8 or more): the one with the smallest doc_id."""
+    keyed = C.with_row_key(docs)
+    found = near.near_copies(keyed.select("doc_id", *KEY, "text"), KEY, carry=["doc_id"])
+    return first_of_each(keyed, C.written(found, "near"), "near").select(*docs.columns)
 
 
 def mixing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -49,6 +49,21 @@ def classes(prints, radius=4):
     return {d: find(d) for d in prints}
 
 
+def shingles(text, size=5):
+    w = words("".join(c.lower() if "A" <= c <= "Z" else c for c in text or ""))
+    return {tuple(w[i : i + size]) for i in range(max(1, len(w) - size + 1))} if w else set()
+
+
+def near_classes(texts):
+    """name -> first name of its component of pairs with a Jaccard similarity of 4/5 or more."""
+    sets, root = {d: shingles(t) for d, t in texts.items()}, {d: d for d in texts}
+    for a, b in itertools.combinations(sorted(texts), 2):
+        if 5 * len(sets[a] & sets[b]) >= 4 * len(sets[a] | sets[b]):
+            x, y = root[a], root[b]
+            root = {d: min(x, y) if r in (x, y) else r for d, r in root.items()} if x != y else root
+    return root
+
+
 ASSIGN = regex.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", regex.I)
 
 

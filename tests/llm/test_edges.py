@@ -1,12 +1,16 @@
 """Nulls in any column, empty and very long texts, ties, repeated rows, empty tables, clashing column names."""
 
+import itertools
+import random
+from collections import defaultdict
+
 import pytest
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 import corpus_pipeline
 from lexiforge.llm import common as C
-from lexiforge.llm import mixing, packing, quality, recipes, secrets, simhash, stages, suffix, toxicity, trie_counts, warc
+from lexiforge.llm import mixing, near, packing, quality, recipes, secrets, simhash, stages, suffix, toxicity, trie_counts, warc
 from tests.conftest import SF
 
 from . import brute
@@ -191,3 +195,85 @@ def test_ranks_are_dense(spark):
     d = spark.createDataFrame([(x,) for x in ("b", None, "a", "é", "Z", "a")], "s string")
     got = sorted((r.at, r.s) for r in C.ranked(d, [F.col("s").asc_nulls_last()], "at", "r").collect())
     assert [g[0] for g in got] == list(range(6)) and [g[1] for g in got] == ["Z", "a", "a", "b", "é", None]
+
+
+# ---- near copies by Jaccard ----------------------------------------------------------------------------
+
+
+def near_texts():
+    """Random texts, copies of some with so many words exchanged that pairs lie on both sides of 0.8, blanks, one group of many."""
+    rng = random.Random(8)
+    vocabulary = [f"w{i}" for i in range(3000)]
+    out = []
+    for _ in range(60):
+        words = [rng.choice(vocabulary) for _ in range(rng.randint(30, 400))]
+        out.append(" ".join(words))
+        for _ in range(rng.randint(0, 3)):
+            copy = list(words)
+            for _ in range(rng.randint(1, max(1, len(words) // 35))):
+                copy[rng.randrange(len(copy))] = rng.choice(vocabulary)
+            out.append("  ".join(copy).upper() if rng.random() < 0.2 else " ".join(copy))
+    words = [rng.choice(vocabulary) for _ in range(120)]
+    for _ in range(50):
+        out.append(" ".join([*words[: rng.randint(105, 120)], rng.choice(vocabulary)]))
+    out += ["", " \n", None, "a b", "A  b", "a b c"]
+    rng.shuffle(out)
+    return [(i if i % 17 else None, t) for i, t in enumerate(out)]
+
+
+@pytest.mark.parametrize("sizes", [{}, {"most_shingles": 900, "most_lanes": 8}])
+def test_near_copies_against_all_pairs(spark, sizes):
+    """Small sizes cut blocks and components into parts."""
+    data = list(enumerate(t for _, t in near_texts()))
+    got = near.near_copies(spark.createDataFrame(data, "at bigint, text string"), ["at"], **sizes).collect()
+    groups, want = defaultdict(set), brute.near_classes(dict(data))
+    for r in got:
+        groups[bytes(r.near)].add(r.at)
+    assert len(got) == len({r.at for r in got})
+    expected = defaultdict(set)
+    for d, root in want.items():
+        expected[root].add(d)
+    assert sorted(map(sorted, (g for g in groups.values() if len(g) > 1))) == sorted(map(sorted, (g for g in expected.values() if len(g) > 1)))
+
+
+def test_wide_prints_bit_sliced():
+    rng = random.Random(1)
+    prints = [rng.getrandbits(256) for _ in range(20)]
+    for p in list(prints):
+        for n in (20, 60, 61, 90):
+            prints.append(p ^ sum(1 << b for b in rng.sample(range(256), n)))
+    root = brute.classes(dict(enumerate(prints)), near.RADIUS)
+    for some in (prints, prints[:25] + prints[25:30]):
+        links = near.near_lanes(some, near.RADIUS)
+        assert all(root[i] == root[j] for i, j in links) and len(links) == len(some) - len(set(brute.classes(dict(enumerate(some)), near.RADIUS).values()))
+
+
+def test_pipeline_drops_near_copies_by_jaccard(spark):
+    """The stage that the pipeline runs, on whole rows; SimHash within 4 bits loses most of these pairs."""
+    data = [(d, t, "en", "s", 1) for d, t in near_texts()]
+    docs = C.written(spark.createDataFrame(data, SCHEMA), "near-texts")
+    stage = dict(corpus_pipeline.STAGES)["near_dedup"]
+    want = brute.near_classes({i: t for i, (_, t, *_) in enumerate(data)})
+    best = {}
+    for i, root in want.items():
+        best.setdefault(root, []).append((data[i][0] is None, data[i][0] or 0, data[i][1]))
+    kept = stage(spark, docs, SF)
+    assert kept.columns == docs.columns and kept.exceptAll(docs).count() == 0 and kept.count() == len(best)
+    assert sorted(r.doc_id for r in kept.where("doc_id is not null").collect()) == sorted(min(g)[1] for g in best.values() if not min(g)[0])
+
+
+def test_recall_at_four_fifths(duck):
+    """Every pair of the tables that brute force finds is a candidate."""
+    texts = {d: t for d, t in duck.sql("select doc_id, text from '/root/testdata/sf0.01/documents.parquet'").fetchall()}
+    shingles = {d: brute.shingles(t) for d, t in texts.items()}
+    where = defaultdict(list)
+    for d, s in shingles.items():
+        for x in s:
+            where[x].append(d)
+    pairs = {p for ds in where.values() if 1 < len(ds) < 100 for p in itertools.combinations(ds, 2)}
+    pairs = [(a, b) for a, b in pairs if 5 * len(shingles[a] & shingles[b]) >= 4 * len(shingles[a] | shingles[b])]
+    made = {d: near.sketch(near.shingle_set((texts[d] or "").encode())) for p in pairs for d in p}
+    assert len(pairs) > 10
+    for a, b in pairs:
+        assert set(made[a][2]) & set(made[b][2])
+        assert (int.from_bytes(made[a][1], "little") ^ int.from_bytes(made[b][1], "little")).bit_count() <= near.RADIUS
