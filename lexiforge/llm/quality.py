@@ -36,8 +36,8 @@ class Rule(NamedTuple):
 
 RULES = (
     Rule("word_length", "mean_word_chars", 2.0, 20.0),
-    Rule("symbols", "symbol_ratio", None, 0.5),
-    Rule("stop_words", "stop_ratio", 0.005, None, 60),
+    Rule("symbols", "symbol_ratio", None, 0.1),
+    Rule("stop_words", "stop_ratio", 0.03, None, 20),
     Rule("duplicate_lines", "dup_line_ratio", None, 0.6),
 )
 

@@ -295,6 +295,14 @@ def test_clean_documents_are_kept(spark):
     assert good.where("not kept").count() == 0 and bad.where("not kept").count() > 0.4 * bad.count()
 
 
+@pytest.mark.parametrize("half", [0, 1])
+def test_junk_that_base_rules_leave(spark, half):
+    labels = C.table(spark, "/root/testdata/sf0.1", "labels").where(f"doc_id % 2 = {half}")
+    judged = quality.judged(C.table(spark, "/root/testdata/sf0.1", "documents").select("doc_id", "text").join(labels.select("doc_id"), "doc_id", "left_semi")).join(labels, "doc_id").where("not base_failed")
+    n = {(r.quality, r.kept): r["count"] for r in judged.groupBy("quality", "kept").count().collect()}
+    assert n[0, False] > 0.95 * (n[0, False] + n.get((0, True), 0)) and n.get((1, False), 0) == 0
+
+
 def test_rules_compile_to_one_projection(spark):
     plan = quality.judged(documents(spark))._jdf.queryExecution().executedPlan().toString()
     assert "Python" not in plan and "Exchange" not in plan
