@@ -145,15 +145,6 @@ def field_search_revenue(spark: SparkSession, sf_dir: str) -> DataFrame:
     return items.join(orders, "l_orderkey").groupBy(F.date_trunc("month", "o_orderdate").cast("timestamp_ntz").alias("month")).agg(cents)
 
 
-@query(f"with f as materialized {freq_sql()}, r as (select term from f group by term having count(*) between 2 and 4), p as (select term, doc_id from f semi join r using (term)) select a.doc_id as a, b.doc_id as b, count(*)::bigint as shared from p a join p b on a.term = b.term and a.doc_id < b.doc_id group by all having count(*) >= 3")
-def near_copy_candidates(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Pairs that share three or more terms of two to four documents; a term gives six pairs at most."""
-    index = index_of(spark, sf_dir)
-    rare = index.freq.join(index.terms.where("df between 2 and 4").select("term"), "term", "left_semi").groupBy("term").agg(F.sort_array(F.collect_list("doc_id")).alias("d"))
-    pairs = F.flatten(F.transform("d", lambda x, i: F.transform(F.slice("d", i + 2, 4), lambda y: F.struct(x.alias("a"), y.alias("b")))))
-    return rare.select(F.explode(pairs).alias("p")).groupBy("p.a", "p.b").agg(F.count(F.lit(1)).alias("shared")).where("shared >= 3")
-
-
 @query(f"with b as (select item_id, ' ' || array_to_string({tok()}, ' ') || ' ' as p from benchmark), d as (select doc_id, ' ' || array_to_string({tok()}, ' ') || ' ' as c from documents) select item_id, doc_id from b join d on contains(c, p)")
 def benchmark_overlap(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Documents that hold a benchmark passage: found by its rarest term, then verified in place."""

@@ -22,3 +22,8 @@ def test_entry(spark):
 
     assert e.entry(spark).count() == 100
     assert set(e.oracle_sql()) <= set(e.queries())
+
+
+def test_no_near_copies_by_rare_terms():
+    """They missed every group of five or more; near copies are found by llm/near.py alone."""
+    assert "near_copy_candidates" not in QUERIES and "near_copy_candidates" not in ORACLES
