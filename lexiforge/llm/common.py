@@ -7,9 +7,12 @@ one executor holds.
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from collections.abc import Iterator, Sequence
 
-from pyspark.sql import DataFrame, SparkSession, Window
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -22,7 +25,23 @@ BLANKS = " \t\n\x0b\x0c\r"
 HOT_SHARE = 1024
 
 
-def bound_batches(spark: SparkSession, rows: int = 1000) -> None:
+def slices(batches: Iterator[pa.RecordBatch], column: str = "text", rows: int = 1000, most_bytes: int = 1 << 22) -> Iterator[pa.RecordBatch]:
+    """Arrow batches cut, without a copy, to few rows and bytes of a column each (one row may be longer).
+
+    What a task makes of texts is bounded by this, whatever the session's own batch size is.
+    """
+    for batch in batches:
+        sizes = pc.fill_null(pc.binary_length(batch.column(batch.schema.get_field_index(column))), 0).to_numpy()
+        ends = np.cumsum(sizes, dtype=np.int64)
+        at = 0
+        while at < batch.num_rows:
+            before = int(ends[at - 1]) if at else 0
+            stop = min(at + rows, max(at + 1, int(np.searchsorted(ends, before + most_bytes, "right"))))
+            yield batch.slice(at, stop - at)
+            at = stop
+
+
+def bound_batches(spark, rows: int = 1000) -> None:
     """Arrow batches of whole texts must fit a Python worker: few rows each (default is 10,000)."""
     key = "spark.sql.execution.arrow.maxRecordsPerBatch"
     if not 0 < int(spark.conf.get(key, "10000")) <= rows:
@@ -65,6 +84,16 @@ def attach(rows: DataFrame, groups: DataFrame, key: str, count: str, total: int
     return cold.unionByName(rows.join(F.broadcast(hot), key, "inner"))
 
 
+#: Most bytes of keys that are broadcast to spare a shuffle of whole texts; beyond that Spark joins by shuffle.
+MOST_BROADCAST = 16 << 20
+
+
+def by_key(rows: DataFrame, keyed: DataFrame, key: Sequence[str], how: str, row_bytes: int = 48) -> DataFrame:
+    """Join of rows with a *written* narrow table by a unique key: broadcast if its counted size is small."""
+    small = keyed.count() * row_bytes <= MOST_BROADCAST
+    return rows.join(F.broadcast(keyed) if small else keyed, list(key), how)
+
+
 def ranked(df: DataFrame, order: Sequence, name: str, tag: str) -> DataFrame:
     """df with the 0-based position of each row in the order, without a window over one partition.
 
@@ -82,7 +111,7 @@ def ranked(df: DataFrame, order: Sequence, name: str, tag: str) -> DataFrame:
     return local.join(F.broadcast(starts), "__part").select(*cols, (first + F.col("__start")).alias(name))
 
 
-__all__ = ["attach", "bound_batches", "held", "ranked", "schema", "scratch", "shared_root", "table", "with_row_key", "written"]
+__all__ = ["attach", "bound_batches", "by_key", "held", "ranked", "schema", "scratch", "shared_root", "slices", "table", "with_row_key", "written"]
 
 LONG, STR, BIN, INT = T.LongType(), T.StringType(), T.BinaryType(), T.IntegerType()
 
