@@ -44,15 +44,16 @@ class Tokenize:
 
 @F.udtf(returnType="doc_id: bigint, tf: bigint")
 class TermSearch:
-    """SQL: select * from term_search('/path/of/freq/index', 'term'); opens only files whose fence holds the term."""
+    """SQL: select * from term_search('/path/of/freq/index', 'term'); reads only row groups whose statistics allow the term,
+    which in a sorted index are those of its key range; rows come batch by batch."""
 
     def eval(self, path: str, term: str):
         import pyarrow.dataset as ds
         import pyarrow.fs as pafs
 
         fs, base = pafs.FileSystem.from_uri(path)
-        found = ds.dataset(base, filesystem=fs, format="parquet").to_table(columns=["doc_id", "tf"], filter=ds.field("term") == term)
-        yield from zip(found["doc_id"].to_pylist(), found["tf"].to_pylist())
+        for found in ds.dataset(base, filesystem=fs, format="parquet").to_batches(columns=["doc_id", "tf"], filter=ds.field("term") == term):
+            yield from zip(found["doc_id"].to_pylist(), found["tf"].to_pylist())
 
 
 def register(spark: SparkSession) -> None:

@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from ..functions.text import term_histogram, term_positions
 from ..plans.layout import arranged
+from ..session import written
 
 
 def freq_postings(docs: DataFrame, mode: str = "explode", **analyzer) -> DataFrame:
@@ -48,10 +49,16 @@ def freq_from_pos(pos: DataFrame) -> DataFrame:
 
 
 def wide_rows(freq: DataFrame, chunk: int = 10_000) -> DataFrame:
-    """(term, chunk, docs): all documents of a term in one map, or in several for heavy terms."""
-    part = F.pmod(F.xxhash64("doc_id"), F.greatest(F.ceil(F.col("df") / chunk), F.lit(1)))
-    df = freq.groupBy("term").agg(F.count(F.lit(1)).alias("df"))
-    rows = freq.join(df, "term").withColumn("chunk", part.cast("int"))
+    """(term, chunk, docs): all documents of a term in one map, or in several for heavy terms.
+
+    A chunk is a stretch of `chunk` rows of a file, so no map is longer than that and no term, however frequent,
+    meets in one task; in a sorted table a term is in few chunks. Postings that aren't read from files are
+    written first.
+    """
+    if not freq.inputFiles():
+        freq = written(freq.sortWithinPartitions("term", "doc_id"), "postings")
+    place = F.xxhash64("_metadata.file_path", F.floor(F.col("_metadata.row_index") / chunk))
+    rows = freq.select("term", "doc_id", "tf", place.alias("chunk"))
     return rows.groupBy("term", "chunk").agg(F.map_from_entries(F.array_sort(F.collect_list(F.struct("doc_id", "tf")))).alias("docs"))
 
 

@@ -13,6 +13,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.text import adjacent_pairs
+from ..session import written
 from . import bloom as bloom_filter
 
 COLUMNS = ("w1", "w2", "c12", "c21", "h1", "h2", "score")
@@ -66,11 +67,11 @@ def bidirectional_pairs(docs: DataFrame, pairs: DataFrame | None = None, include
 def scored(pairs: DataFrame, totals: DataFrame, threshold: float, use_bloom: bool = False, buffer: str = "auto") -> DataFrame:
     """Scores of (lo, hi, fwd, rev) with totals that may lack words of one occurrence.
 
-    buffer: 'auto' lets Spark broadcast the totals if they are small, 'cache' keeps them in memory over both
-    lookups, 'none' forces a shuffle join.
+    buffer: 'auto' lets Spark broadcast the totals if they are small, 'cache' writes them once for both lookups,
+    'none' forces a shuffle join.
     """
     if buffer == "cache":
-        totals = totals.persist()
+        totals = written(totals, "totals")
     elif buffer == "none":
         totals = totals.hint("shuffle_hash")
     elif buffer != "auto":
@@ -89,18 +90,23 @@ def scored(pairs: DataFrame, totals: DataFrame, threshold: float, use_bloom: boo
     return p.withColumn("score", score(*(F.col(c) for c in ("c12", "c21", "h1", "h2")))).where(F.col("score") >= threshold).select(*COLUMNS)
 
 
+#: Most words of the table that pruning looks frequent words up in: a proven bound of its broadcast.
+MOST_FREQUENT = 100_000
+
+
 def rare_pairs(docs: DataFrame, totals: DataFrame, threshold: float, **analyzer) -> DataFrame:
     """Pairs that can reach the threshold at all, dropped before they are shuffled.
 
     Each ordered count is at most the smaller total, so a score is at most one over the larger total: both
-    words must have at most 1/threshold occurrences. The words above that are looked up in their table,
-    per document with its terms kept in order.
+    words must have at most 1/threshold occurrences. The MOST_FREQUENT most frequent of the words above that,
+    which hold nearly all occurrences, are dropped by a broadcast table in the task that reads a document; what
+    is left of the others meets its totals when it is scored.
     """
     most = int(1 / threshold + 1e-9)
-    frequent = totals.where(F.col("hits") > most).select(F.col("term"))
+    frequent = written(totals.where(F.col("hits") > most).orderBy(F.desc("hits"), "term").limit(MOST_FREQUENT).select("term"), "frequent")
     p = adjacent_pairs(docs, **analyzer).where("w1 <> w2")
     for word in ("w1", "w2"):
-        p = p.join(frequent.withColumnRenamed("term", word), word, "left_anti")
+        p = p.join(F.broadcast(frequent.withColumnRenamed("term", word)), word, "left_anti")
     return p
 
 

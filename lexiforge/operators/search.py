@@ -7,13 +7,15 @@ documents does. All give the same set.
 from __future__ import annotations
 
 from collections.abc import Sequence
+from itertools import islice
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.text import tokens
 from ..plans.choose import pick
-from .access import TermIndex, lookup, wildcard
+from ..session import scratch
+from .access import TermIndex, fetch, lookup, positions, wildcard
 
 
 def touched(docs: DataFrame) -> DataFrame:
@@ -30,35 +32,42 @@ def scan(index: TermIndex, term: str, match: str = "token") -> DataFrame:
     raise ValueError(f"match: {match}")
 
 
-def sequential(index: TermIndex, term: str, fetch_batch: int = 1, limit: int = 100_000, most: int | None = None) -> DataFrame:
+def sequential(index: TermIndex, term: str, fetch_batch: int = 1, flush: int = 100_000, most: int | None = None) -> DataFrame:
     """Looks the term up, then fetches documents one batch after another from the driver.
 
-    With fetch_batch=1 each document is a read of its own, as a client with a cursor does it; larger batches
-    read by an id list in one task. Terms of more than `limit` documents fail over to the parallel way, as
-    their ids are not collected.
+    With fetch_batch=1 each document is a read of its own, as a client with a cursor does it. The driver holds
+    one batch of ids and up to `flush` found ones, which it then writes: any number of documents will do.
     """
-    ids = lookup(index, term).select("doc_id").orderBy("doc_id").limit(most or limit + 1).collect()
-    if len(ids) > limit:
-        return parallel(index, term)
+    ids = lookup(index, term).select("doc_id").orderBy("doc_id")
+    rows = (r.doc_id for r in (ids if most is None else ids.limit(most)).toLocalIterator())
     found: list[int] = []
-    for i in range(0, len(ids), fetch_batch):
-        batch = [r.doc_id for r in ids[i : i + fetch_batch]]
-        rows = index.docs.where(F.col("doc_id").isin(batch)) if fetch_batch > 1 else index.docs.where(F.col("doc_id") == batch[0])
-        found += [r.doc_id for r in touched(rows).coalesce(1).collect()]
-    return index.spark.createDataFrame([(x,) for x in found], "doc_id bigint")
-
-
-def parallel(index: TermIndex, term: str, splits: int | None = None) -> DataFrame:
-    """Looks the term up and fetches its documents by a semi-join; Spark broadcasts the ids if they are few."""
+    path = scratch(index.spark, "sequential")
+    frame = lambda: index.spark.createDataFrame([(x,) for x in found], "doc_id bigint")
+    flushed = False
+    while batch := list(islice(rows, fetch_batch)):
+        found += [r.doc_id for r in touched(fetch(index, batch)).collect()]
+        if len(found) >= flush:
+            frame().coalesce(1).write.mode("append").parquet(path)
+            found, flushed = [], True
+    return frame().unionByName(index.spark.read.schema("doc_id bigint").parquet(path)) if flushed else frame()
+
+
+def parallel(index: TermIndex, term: str, splits: int | None = None, most_ids: int = 20_000) -> DataFrame:
+    """Looks the term up and fetches its documents from the files, and there the pages, that hold them.
+
+    Up to `most_ids` ids (so many reach the driver) are pushed down to the scan of those files. A term of more
+    documents is in nearly all pages anyway: its ids and the documents are joined.
+    """
     ids = lookup(index, term).select("doc_id")
-    if splits:
-        ids = ids.repartition(splits, "doc_id")
-    return touched(index.docs.join(ids, "doc_id", "left_semi"))
+    known = None if splits else [r.doc_id for r in ids.limit(most_ids + 1).collect()]
+    if known is not None and len(known) <= most_ids:
+        return touched(fetch(index, known))
+    return touched(index.docs.join(ids.repartition(splits, "doc_id") if splits else ids, "doc_id", "left_semi"))
 
 
 def auto(index: TermIndex, term: str, profile=None, fetch_batch: int = 256) -> DataFrame:
-    """The strategy that the profile favours for the term's document count."""
-    choice = pick(index.df_of(term), profile).strategy
+    """The strategy that the profile (by default the index's own, timed on it) favours for the term's document count."""
+    choice = pick(index.df_of(term), profile or index.profile()).strategy
     if choice == "scan":
         return scan(index, term)
     return sequential(index, term, fetch_batch) if choice == "sequential" else parallel(index, term)
@@ -67,7 +76,9 @@ def auto(index: TermIndex, term: str, profile=None, fetch_batch: int = 256) -> D
 def _ids(index: TermIndex, part) -> DataFrame:
     if isinstance(part, DataFrame):
         return part
-    return (wildcard(index, part) if any(c in part for c in "*?") else lookup(index, part)).select("doc_id").distinct()
+    if any(c in part for c in "*?"):
+        return wildcard(index, part).select("doc_id").distinct()
+    return lookup(index, part).select("doc_id")  # a term has a document once
 
 
 def boolean(index: TermIndex, op: str, *parts) -> DataFrame:
@@ -123,25 +134,23 @@ def parse(index: TermIndex, expression: str) -> DataFrame:
     return either()
 
 
-def _positions(index: TermIndex, term: str) -> DataFrame:
-    return index.pos.where(F.col("term") == term).select("doc_id", "positions")
-
-
 def phrase(index: TermIndex, terms: Sequence[str]) -> DataFrame:
-    """(doc_id, start) of consecutive terms: position lists, moved back by their place, are intersected."""
+    """(doc_id, start) of consecutive terms: position lists, moved back by their place, are intersected; the rarest
+    term comes first, so what the others meet is short."""
     out = None
-    for k, t in enumerate(terms):
-        moved = _positions(index, t).select("doc_id", F.transform("positions", lambda p: p - k).alias(f"p{k}"))  # noqa: B023
+    for k in sorted(range(len(terms)), key=lambda k: index.df_of(terms[k])):
+        moved = positions(index, terms[k]).select("doc_id", F.transform("positions", lambda p: p - k).alias(f"p{k}"))  # noqa: B023
         if out is None:
-            out = moved.withColumnRenamed("p0", "starts")
+            out = moved.select("doc_id", F.filter(f"p{k}", lambda p: p >= 0).alias("starts"))
         else:
-            out = out.join(moved, "doc_id").select("doc_id", F.array_intersect("starts", f"p{k}").alias("starts")).where(F.size("starts") > 0)
+            out = out.join(moved, "doc_id").select("doc_id", F.array_intersect("starts", f"p{k}").alias("starts"))
+        out = out.where(F.size("starts") > 0)
     return out.select("doc_id", F.explode("starts").alias("start"))
 
 
 def proximity(index: TermIndex, a: str, b: str, within: int) -> DataFrame:
     """(doc_id, start): places of a that have b at most `within` terms after or before."""
-    joined = _positions(index, a).withColumnRenamed("positions", "pa").join(_positions(index, b).withColumnRenamed("positions", "pb"), "doc_id")
+    joined = positions(index, a).withColumnRenamed("positions", "pa").join(positions(index, b).withColumnRenamed("positions", "pb"), "doc_id")
     near = F.filter("pa", lambda x: F.exists("pb", lambda y: (F.abs(x - y) <= within) & (x != y)))
     return joined.select("doc_id", F.explode(near).alias("start"))
 
@@ -149,13 +158,13 @@ def proximity(index: TermIndex, a: str, b: str, within: int) -> DataFrame:
 def ranked(index: TermIndex, terms: Sequence[str], k: int = 10, model: str = "tfidf") -> DataFrame:
     """Top k documents (doc_id, score) for a few terms."""
     n = index.n_docs()
-    hits = index.freq.where(F.col("term").isin(*terms)).join(F.broadcast(index.terms.where(F.col("term").isin(*terms)).select("term", "df")), "term")
+    files = sorted({f for t in terms for f in index.by_term.between(t)})
+    hits = index.part(index.by_term, files, index.freq).where(F.col("term").isin(*terms)).join(F.broadcast(index.terms.where(F.col("term").isin(*terms)).select("term", "df")), "term")
     if model == "tfidf":
         score = F.col("tf") * F.log(F.lit(float(n)) / F.col("df"))
     elif model == "bm25":
-        sizes = index.freq.groupBy("doc_id").agg(F.sum("tf").alias("size"))
-        mean = index.freq.agg(F.sum("tf")).first()[0] / n
-        hits = hits.join(sizes, "doc_id")
+        mean = index.sizes().agg(F.sum("size")).first()[0] / n
+        hits = hits.join(index.sizes(), "doc_id")
         idf = F.log(1 + (n - F.col("df") + 0.5) / (F.col("df") + 0.5))
         score = idf * F.col("tf") * 2.2 / (F.col("tf") + 1.2 * (0.25 + 0.75 * F.col("size") / mean))
     else:

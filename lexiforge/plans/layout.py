@@ -2,7 +2,8 @@
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from bisect import bisect_left, bisect_right
+from collections.abc import Iterable, Sequence
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -42,14 +43,44 @@ def arranged(postings: DataFrame, regions: int | None = None, bounds: Sequence[s
 
 def fence_map(spark: SparkSession, path: str, key: str = "term") -> DataFrame:
     """First and last key of each file under a path; read from the sorted key column alone."""
-    t = spark.read.parquet(path).select(F.col("_metadata.file_path").alias("file"), F.col(key).cast("string").alias("k"))
+    t = spark.read.parquet(path).select(F.col("_metadata.file_path").alias("file"), F.col(key).alias("k"))
     fences = t.groupBy("file").agg(F.min("k").alias("first_key"), F.max("k").alias("last_key"), F.count(F.lit(1)).alias("rows"))
     return fences.select(*FENCE_MAP.names)
 
 
-def fenced(fences: DataFrame, lo: str, hi: str | None = None) -> list[str]:
-    """Files that may hold keys of [lo, hi]: at most those of a key range, not of the table."""
-    return sorted(r.file for r in fences.where((F.col("last_key") >= lo) & (F.col("first_key") <= (hi or lo))).select("file").collect())
+class Fences:
+    """The fence map of a range-partitioned, sorted table: which files may hold a key.
+
+    Up to `most` files their fences are kept on the driver (sorted, found by bisection); beyond that the
+    written table is asked, and only the files of the range come back.
+    """
+
+    def __init__(self, table: DataFrame, most: int = 100_000):
+        self.table, self.most, self._held = table, most, None
+
+    def _known(self) -> tuple[list, list, list] | None:
+        if self._held is None:
+            rows = sorted((r.first_key, r.last_key, r.file) for r in self.table.where("first_key is not null").limit(self.most + 1).collect())
+            self._held = tuple(map(list, zip(*rows))) if 0 < len(rows) <= self.most else ([], [], []) if not rows else ()
+        return self._held or None
+
+    def between(self, lo, hi=None) -> list[str]:
+        """Files that may hold keys of [lo, hi]."""
+        hi = lo if hi is None else hi
+        known = self._known()
+        if known:
+            first, last, files = known
+            return files[bisect_left(last, lo) : bisect_right(first, hi)]
+        return sorted(r.file for r in self.table.where((F.col("last_key") >= F.lit(lo)) & (F.col("first_key") <= F.lit(hi))).select("file").collect())
+
+    def holding(self, keys: Iterable) -> list[str]:
+        """Files that may hold any of a bounded number of keys."""
+        keys = sorted(set(keys))
+        if not keys:
+            return []
+        if self._known():
+            return sorted({f for k in keys for f in self.between(k)})
+        return self.between(keys[0], keys[-1])
 
 
 def rebalanced(df: DataFrame, *keys: str) -> DataFrame:

@@ -53,6 +53,25 @@ def clear_scratch(spark: SparkSession) -> None:
     fs.delete(path, True)
 
 
+def read_text(spark: SparkSession, uri: str) -> str | None:
+    """A small text file through Spark's file systems; None if there is none."""
+    path, fs = _path(spark, uri)
+    if not fs.exists(path):
+        return None
+    stream = fs.open(path)
+    try:
+        return spark._jvm.org.apache.commons.io.IOUtils.toString(stream, "UTF-8")
+    finally:
+        stream.close()
+
+
+def write_text(spark: SparkSession, uri: str, text: str) -> None:
+    path, fs = _path(spark, uri)
+    out = fs.create(path, True)
+    out.write(bytearray(text.encode()))
+    out.close()
+
+
 def stored_bytes(spark: SparkSession, uri: str) -> int:
     """Size of the files under a path."""
     path, fs = _path(spark, uri)

@@ -8,6 +8,18 @@ from pyspark.sql import functions as F
 from ..functions.text import html_to_text
 from ..session import table
 
+#: Small pages: a fetch of few documents of a sorted file then decodes little more than these.
+PAGES = {"parquet.page.size": str(64 << 10), "parquet.page.row.count.limit": "256"}
+
+
+def spread(docs: DataFrame, key: str = "doc_id") -> DataFrame:
+    """docs dealt over all cores if their files make fewer tasks than there are cores; else as they lie.
+
+    Text analysis costs far more than moving a table that small; a large one is never shuffled for this.
+    """
+    slots = docs.sparkSession.sparkContext.defaultParallelism
+    return docs if docs._jdf.queryExecution().toRdd().getNumPartitions() >= slots else docs.repartition(slots, key)
+
 
 def load_documents(spark: SparkSession, sf_dir: str, source: str = "documents", version: int = 1) -> DataFrame:
     """doc_id, uri, content, lang, source, n_chars, version of a text table."""
@@ -26,22 +38,26 @@ def load_documents(spark: SparkSession, sf_dir: str, source: str = "documents",
         uri, content, lang, origin, key = F.concat(F.lit("part:"), "p_partkey"), F.col("p_name"), none, F.col("p_brand"), F.col("p_partkey")
     else:
         raise ValueError(f"source: {source}")
-    return t.select(key.alias("doc_id"), uri.alias("uri"), content.alias("content"), lang.alias("lang"), origin.alias("source"), F.length(content).cast("bigint").alias("n_chars"), F.lit(version).cast("bigint").alias("version"))
+    docs = t.select(key.alias("doc_id"), uri.alias("uri"), content.alias("content"), lang.alias("lang"), origin.alias("source"), F.length(content).cast("bigint").alias("n_chars"), F.lit(version).cast("bigint").alias("version"))
+    return spread(docs)
 
 
 def write_document_store(docs: DataFrame, path: str, regions: int | None = None) -> DataFrame:
-    """Sorted, range-partitioned files: documents of a key range are neighbours, so fetches touch few row groups."""
+    """Sorted, range-partitioned files: documents of a key range are neighbours, so fetches touch few pages."""
     by = docs.repartitionByRange(regions, "doc_id") if regions else docs.repartitionByRange("doc_id")
-    by.sortWithinPartitions("doc_id").write.parquet(path)
+    by.sortWithinPartitions("doc_id").write.options(**PAGES).parquet(path)
     return docs.sparkSession.read.schema(docs.schema).parquet(path)
 
 
 def read_text_files(spark: SparkSession, path: str, form: str = "csv", **options) -> DataFrame:
-    """Documents from CSV, JSON lines or plain text files (columns as in the files; text: one line a document)."""
+    """Documents from CSV, JSON lines or plain text files (columns as in the files).
+
+    A line of a text file is a document whose doc_id is a hash of the file and the line: the same in every scan
+    and under any split, and equal for equal lines of a file.
+    """
     reader = spark.read.options(**{"header": "true", "escape": '"', "multiLine": "true"} if form == "csv" else {}, **options)
     if form == "text":
-        lines = spark.read.text(path).select("value", F.col("_metadata.file_path").alias("f"), F.col("_metadata.file_block_start").alias("b"))
-        return lines.select(F.xxhash64("f", "b", F.monotonically_increasing_id()).alias("doc_id"), F.col("value").alias("content"))
+        return spark.read.text(path).select(F.xxhash64("_metadata.file_path", "value").alias("doc_id"), F.col("value").alias("content"))
     return getattr(reader, form)(path)
 
 

@@ -35,14 +35,17 @@ class Updater:
             docs = as_documents(docs)
             paths["docs"] = self.store.stage(docs, "docs", tag)
             staged = self.store.spark.read.schema(DOCUMENT_STORE).parquet(paths["docs"])
-            if self.visibility == "eventual" and gone is None:
-                # documents first: for a short while they can be read but not found
-                self.store.attach({"docs": paths.pop("docs")})
+            if self.visibility == "eventual":
+                # documents first: for a short while they can be read but not found (an upsert hides old versions then)
+                if gone is not None:
+                    paths["superseded"] = self.store.stage(gone.select("doc_id", F.lit(0).alias("version")), "superseded", tag)
+                # under a number of their own, so that a replayed batch adds them once
+                self.store.attach({k: paths.pop(k) for k in ("docs", "superseded") if k in paths}, batch and (f"{batch[0]}/docs", batch[1]))
             if "freq" in self.indexes:
                 paths["freq"] = self.store.stage(term_histogram(staged).withColumn("version", F.lit(1)), "freq", tag)
             if "pos" in self.indexes:
                 paths["pos"] = self.store.stage(term_positions(staged).withColumn("version", F.lit(1)), "pos", tag)
-        if gone is not None:
+        if gone is not None and (docs is None or self.visibility != "eventual"):
             paths["superseded"] = self.store.stage(gone.select("doc_id", F.lit(0).alias("version")), "superseded", tag)
         return self.store.attach(paths, batch)
 

@@ -17,12 +17,16 @@ def pairs_sql(source: str = "documents", col: str = "text", case: str = "lower")
     return f"(select w1, w2, count(*)::bigint as hits from (select unnest(t[1:len(t)-1]) as w1, unnest(t[2:len(t)]) as w2 from (select {tok(col, case)} as t from {source}) where len(t) >= 2) group by all)"
 
 
-def synonyms_sql(threshold: float, source: str = "documents", key: str = "doc_id", col: str = "text", case: str = "lower") -> str:
+def both_orders_sql(source: str = "documents", col: str = "text", case: str = "lower") -> str:
+    """(lo, hi, fwd, rev): both orders of a pair folded in one aggregate, no join of the pairs with themselves."""
+    return f"(select least(w1, w2) as lo, greatest(w1, w2) as hi, coalesce(sum(hits) filter (w1 < w2), 0)::bigint as fwd, coalesce(sum(hits) filter (w1 > w2), 0)::bigint as rev from {pairs_sql(source, col, case)} where w1 <> w2 group by 1, 2 having count(*) = 2)"
+
+
+def synonyms_sql(threshold: float, source: str = "documents", col: str = "text", case: str = "lower") -> str:
     hits = f"(select term, count(*)::bigint as hits from (select unnest({tok(col, case)}) as term from {source}) group by term)"
-    return f"""with p as materialized {pairs_sql(source, col, case)}, h as materialized {hits}
-      select a.w1, a.w2, a.hits as c12, b.hits as c21, x.hits as h1, y.hits as h2, least(a.hits, b.hits) / (x.hits::double * y.hits::double) as score
-      from p a join p b on a.w1 = b.w2 and a.w2 = b.w1 and a.w1 < a.w2 join h x on x.term = a.w1 join h y on y.term = a.w2
-      where least(a.hits, b.hits) / (x.hits::double * y.hits::double) >= {threshold}"""
+    return f"""with h as materialized {hits},
+      s as (select lo as w1, hi as w2, fwd as c12, rev as c21, x.hits as h1, y.hits as h2 from {both_orders_sql(source, col, case)} join h x on x.term = lo join h y on y.term = hi)
+      select *, least(c12, c21) / (h1::double * h2::double) as score from s where least(c12, c21) / (h1::double * h2::double) >= {threshold}"""
 
 
 @query(f"select w1, w2, hits from {pairs_sql()}")
@@ -30,7 +34,7 @@ def pair_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mining.pair_counts(load_documents(spark, sf_dir))
 
 
-@query(f"with p as materialized {pairs_sql()} select a.w1 as lo, a.w2 as hi, a.hits as fwd, b.hits as rev from p a join p b on a.w1 = b.w2 and a.w2 = b.w1 and a.w1 < a.w2")
+@query(f"select lo, hi, fwd, rev from {both_orders_sql()}")
 def bidirectional_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mining.bidirectional_pairs(load_documents(spark, sf_dir))
 
@@ -73,7 +77,7 @@ def synonyms_case_preserved(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mining.optimized(docs, build.freq_postings(docs, case="preserve"), LOW, case="preserve")
 
 
-@query(synonyms_sql(LOW, f"(select {HTML} as c from pages)", "page_id", "c"))
+@query(synonyms_sql(LOW, f"(select {HTML} as c from pages)", "c"))
 def synonyms_pages(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mining.optimized(load_documents(spark, sf_dir, "pages"), index_of(spark, sf_dir, "pages").freq, LOW)
 

@@ -13,7 +13,7 @@ from ..session import table
 from ..sources.load import load_documents
 from ..sources.postings import register as register_source
 from .index import HTML
-from .mining import pairs_sql
+from .mining import both_orders_sql, pairs_sql
 from .registry import bands_sql, freq_sql, index_of, query, stats_sql, tok, workload_terms
 
 LIST = ("in", "the", "der", "que", "les")
@@ -63,7 +63,7 @@ def join_anti(spark: SparkSession, sf_dir: str) -> DataFrame:
     return access.lookup(index, workload_terms(index)[1][1]).select("doc_id").join(table(spark, sf_dir, "labels").select("doc_id"), "doc_id", "left_anti")
 
 
-@query(f"with p as materialized {pairs_sql()}, h as materialized {stats_sql()} select a.w1 as lo, a.w2 as hi, x.hits as h1, y.hits as h2 from p a join p b on a.w1 = b.w2 and a.w2 = b.w1 and a.w1 < a.w2 join h x on x.term = a.w1 join h y on y.term = a.w2")
+@query(f"with h as materialized {stats_sql()} select lo, hi, x.hits as h1, y.hits as h2 from {both_orders_sql()} join h x on x.term = lo join h y on y.term = hi")
 def join_left_totals(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Pairs with both totals; what the table of totals lacks has one."""
     totals = mining.word_totals(index_of(spark, sf_dir).freq)
@@ -86,7 +86,7 @@ def range_join_region(spark: SparkSession, sf_dir: str) -> DataFrame:
     return terms.select("term", region_of("term", VOWELS).alias("region"))
 
 
-@query("select p.event_id, (select v.event_id from events v where v.user_id = p.user_id and v.event_type = 'view' and (v.ts, v.event_id) < (p.ts, p.event_id) order by v.ts desc, v.event_id desc limit 1) as view_id from events p where p.event_type = 'purchase'")
+@query("select event_id, view_id from (select event_id, event_type, last_value(case when event_type = 'view' then event_id end ignore nulls) over (partition by user_id order by ts, event_id rows between unbounded preceding and 1 preceding) as view_id from events) where event_type = 'purchase'")
 def asof_event_before(spark: SparkSession, sf_dir: str) -> DataFrame:
     e = table(spark, sf_dir, "events").select("event_id", "user_id", "ts", "event_type")
     kind = F.col("event_type")

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from ..functions.text import tokens
 from ..operators import access, build, search
-from ..plans.choose import pick
+from ..plans.choose import PointProfile, pick
 from ..session import table, written
 from ..sources.load import load_documents
 from .registry import bands_sql, freq_sql, index_of, query, tok, workload_terms
@@ -51,11 +51,11 @@ def search_scan_substring(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query()
 def strategy_choice(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The choice by the published profile for the published document counts of this corpus's share."""
+    """The choice by the published profile, for the published document counts of the same shares."""
     index = index_of(spark, sf_dir)
-    rows = []
+    rows, published = [], PointProfile(n_docs=index.n_docs())
     for band, term, df in workload_terms(index):
-        c = pick(df)
+        c = pick(df, published)
         rows.append((band, term, df, c.strategy, *(float(c.seconds[s]) for s in ("scan", "sequential", "parallel"))))
     return spark.createDataFrame(rows, "band int, term string, df bigint, strategy string, scan_s double, sequential_s double, parallel_s double")
 
@@ -95,15 +95,15 @@ def bool_expression(spark: SparkSession, sf_dir: str) -> DataFrame:
     return search.parse(index_of(spark, sf_dir), "in AND (the OR der*) AND NOT of")
 
 
-PLACES = f"(select doc_id, unnest(t) as term, unnest(range(len(t)))::int as pos from (select doc_id, {tok()} as t from documents))"
+PLACES = "select doc_id, unnest(list_filter(range(len(t)), lambda i: {})) as start from (select doc_id, {} as t from documents)"
 
 
-@query(f"with p as materialized {PLACES} select a.doc_id, a.pos as start from p a join p b on a.doc_id = b.doc_id and b.pos = a.pos + 1 where a.term = 'of' and b.term = 'the'")
+@query(f"select doc_id, start::int as start from ({PLACES.format("t[i + 1] = 'of' and t[i + 2] = 'the'", tok())})")
 def phrase_search(spark: SparkSession, sf_dir: str) -> DataFrame:
     return search.phrase(index_of(spark, sf_dir), ["of", "the"])
 
 
-@query(f"with p as materialized {PLACES} select distinct a.doc_id, a.pos as start from p a join p b on a.doc_id = b.doc_id and abs(a.pos - b.pos) between 1 and 3 where a.term = 'of' and b.term = 'the'")
+@query(f"select doc_id, start::int as start from ({PLACES.format("t[i + 1] = 'of' and (t[i + 2] = 'the' or t[i + 3] = 'the' or t[i + 4] = 'the' or (i > 0 and t[i] = 'the') or (i > 1 and t[i - 1] = 'the') or (i > 2 and t[i - 2] = 'the'))", tok())})")
 def proximity_search(spark: SparkSession, sf_dir: str) -> DataFrame:
     return search.proximity(index_of(spark, sf_dir), "of", "the", 3)
 

@@ -1,7 +1,13 @@
+import json
+
 import pytest
+from pyspark.sql import functions as F
 
 from lexiforge.operators import search
+from lexiforge.operators.access import TermIndex
 from lexiforge.plans.choose import PUBLISHED, LinearProfile, PointProfile, calibrate, pick
+from lexiforge.session import read_text
+from lexiforge.sources.load import load_documents
 from lexiforge.workloads import QUERIES
 from lexiforge.workloads.registry import index_of, workload_terms
 
@@ -22,17 +28,39 @@ def test_strategies_agree(spark):
         assert ids(search.parallel(i, term)) == ids(search.parallel(i, term, splits=3)) == ids(search.sequential(i, term, 64)) == ids(search.auto(i, term)) == want
 
 
-def test_sequential_one_by_one_and_failover(spark):
+def test_sequential_one_by_one_and_flushed(spark):
     i = index_of(spark, SF)
     term = workload_terms(i)[1][1]
     want = ids(search.scan(i, term))
-    assert ids(search.sequential(i, term, 1)) == want and ids(search.sequential(i, term, 8, limit=3)) == want
+    assert ids(search.sequential(i, term, 1)) == want and ids(search.sequential(i, term, 8, flush=3)) == want
 
 
 def test_content_is_read(spark):
     i = index_of(spark, SF)
-    plan = search.parallel(i, "in")._jdf.queryExecution().executedPlan().toString()
-    assert "content:string" in plan
+    for found in (search.parallel(i, "in"), search.parallel(i, "in", most_ids=5)):
+        assert "content:string" in found._jdf.queryExecution().executedPlan().toString()
+
+
+def test_parallel_reads_what_holds_its_documents(spark):
+    """Of a store of many files a rare term opens one, with the ids pushed down; a frequent one that is joined is the same."""
+    i = TermIndex.build(load_documents(spark, SF), regions=8)
+    assert len(i.by_id.between(-1, 10**9)) == 8
+    rare, many = (r.term for r in (i.terms.orderBy("df", "term").first(), i.terms.orderBy(F.desc("df"), "term").first()))
+    found = search.parallel(i, rare)
+    assert len(found.inputFiles()) == 1 and "In(doc_id" in found._jdf.queryExecution().executedPlan().toString().replace("EqualTo(doc_id", "In(doc_id")
+    assert ids(search.parallel(i, many)) == ids(search.parallel(i, many, most_ids=3)) == ids(search.scan(i, many))
+
+
+def test_own_profile_is_stored_and_picks_well(spark):
+    i = index_of(spark, SF)
+    p = i.profile()
+    assert LinearProfile(**json.loads(read_text(spark, f"{i.root}/profile.json"))) == p
+    assert i.profile() is p
+
+
+def test_published_choice_goes_by_share():
+    p = PointProfile(n_docs=1000)
+    assert pick(653, p).strategy == "parallel" and p.seconds("parallel", 653.1) == pytest.approx(904, rel=0.01)
 
 
 def test_published_choice():
@@ -56,7 +84,7 @@ def test_calibration(spark):
     p = calibrate(i, terms[0][1], terms[1][1], 4)
     assert p.scan > 0 and p.fetch > 0 and p.shared_fetch >= 0
     # one job per document loses against one scan at the latest when it takes longer than that
-    assert pick(int(p.scan / p.fetch) + 10, p).strategy != "sequential"
+    assert pick((int(p.scan / p.fetch) + 10) * p.batch, p).strategy != "sequential"
 
 
 def test_boolean_invariants(spark):
