@@ -104,4 +104,22 @@ def enriched(stream: DataFrame, static: DataFrame, key: str, how: Callable[[Data
     return how(stream.join(static, key, "left"))
 
 
-__all__ = ["collected", "enriched", "late_and_accepted", "latest_version", "replay", "sessions", "windowed", "with_twice"]
+def generated(spark: SparkSession, rows: int, batches: int) -> DataFrame:
+    """(batch, n, total) of the first micro-batches of a rate source that makes so many rows each."""
+    seen: dict[int, tuple[int, int, int]] = {}
+    source = spark.readStream.format("rate-micro-batch").option("rowsPerBatch", rows).option("numPartitions", 2).load()
+
+    def keep(batch: DataFrame, number: int) -> None:
+        if number < batches:
+            seen[number] = (number, *batch.agg(F.count(F.lit(1)), F.sum("value")).first())
+
+    query = source.writeStream.foreachBatch(keep).option("checkpointLocation", scratch(spark, "rate-progress")).start()
+    try:
+        while len(seen) < batches and query.isActive:
+            query.awaitTermination(0.2)
+    finally:
+        query.stop()
+    return spark.createDataFrame(sorted(seen.values()), "batch bigint, n bigint, total bigint")
+
+
+__all__ = ["collected", "enriched", "generated", "late_and_accepted", "latest_version", "replay", "sessions", "windowed", "with_twice"]

@@ -313,3 +313,34 @@ def sql_text_and_index(spark: SparkSession, sf_dir: str) -> DataFrame:
     for name, df in views.items():
         df.createOrReplaceTempView(name)
     return spark.sql("select s.term, s.df, s.hits, count(*) as docs_en, sum(tf) as hits_en from term_stats s join freq_postings f using (term) join document_store d using (doc_id) where d.lang = 'en' and s.df >= 50 group by all")
+
+
+@query("select lang, source from (select lang, source, row_number() over (partition by lang order by count(*) desc, source) as nth from documents group by lang, source) where nth = 1")
+def agg_mode_source(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The most frequent source of each language; ties go to the smallest."""
+    return table(spark, sf_dir, "documents").groupBy("lang").agg(F.mode("source", True).alias("source"))
+
+
+@query("select user_id, string_agg(distinct event_type, ',' order by event_type) as kinds from events group by user_id")
+def agg_listagg_types(spark: SparkSession, sf_dir: str) -> DataFrame:
+    table(spark, sf_dir, "events").createOrReplaceTempView("events_of_users")
+    return spark.sql("select user_id, listagg(distinct event_type, ',') within group (order by event_type) as kinds from events_of_users group by user_id")
+
+
+@query("select event_type, count(*)::bigint as n from events group by event_type")
+def agg_approx_top_types(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A frequent-items sketch: with fewer distinct items than it holds, its counts are exact."""
+    top = table(spark, sf_dir, "events").agg(F.expr("approx_top_k(event_type, 50)").alias("top"))
+    return top.select(F.explode("top").alias("t")).select(F.col("t.item").alias("event_type"), F.col("t.count").cast("bigint").alias("n"))
+
+
+FENCES = "(values ('', 'e'), ('e', 'm'), ('m', 't'), ('t', 'zzzzzzzz'))"
+
+
+@query(f"select lo, count(*)::bigint as terms, sum(df)::bigint as postings from {stats_sql()} join {FENCES} as f (lo, hi) on term >= lo and term < hi group by lo")
+def range_join_fences(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Terms with the fence that holds them: bisection of the fences' first keys makes the range join an equi-join."""
+    fences = [("", "e"), ("e", "m"), ("m", "t"), ("t", "zzzzzzzz")]
+    known = spark.createDataFrame([(k, *f) for k, f in enumerate(fences)], "region int, lo string, hi string")
+    terms = index_of(spark, sf_dir).terms.withColumn("region", region_of("term", [f[0] for f in fences[1:]]))
+    return terms.join(known, "region").where("term >= lo and term < hi").groupBy("lo").agg(F.count(F.lit(1)).alias("terms"), F.sum("df").alias("postings"))

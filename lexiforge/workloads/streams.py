@@ -90,3 +90,19 @@ def stream_enrich(spark: SparkSession, sf_dir: str) -> DataFrame:
     s = windows.replay(_events(spark, sf_dir), FILES, "ts").withColumn("doc_id", F.pmod("event_id", F.lit(n)))
     rows = windows.collected(windows.enriched(s, docs, "doc_id"), "append", "enrich")
     return rows.groupBy("event_type", "lang").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("select c.event_id as click_id, p.event_id as purchase_id from events c join events p on c.user_id = p.user_id and p.ts > c.ts and p.ts <= c.ts + interval 1 day where c.event_type = 'click' and p.event_type = 'purchase'")
+def stream_interval_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Two streams joined within a day: watermarks on both bound the state that is kept for late partners."""
+    e = _events(spark, sf_dir)
+    clicks = windows.replay(e.where("event_type = 'click'").select("user_id", F.col("event_id").alias("click_id"), F.col("ts").alias("click_ts")), FILES, "click_ts", tag="clicks")
+    bought = windows.replay(e.where("event_type = 'purchase'").select(F.col("user_id").alias("buyer"), F.col("event_id").alias("purchase_id"), F.col("ts").alias("purchase_ts")), FILES, "purchase_ts", tag="bought")
+    joined = clicks.withWatermark("click_ts", "2 days").join(bought.withWatermark("purchase_ts", "2 days"), F.expr("user_id = buyer and purchase_ts > click_ts and purchase_ts <= click_ts + interval 1 day"))
+    return windows.collected(joined.select("click_id", "purchase_id"), "append", "interval").select("click_id", "purchase_id")
+
+
+@query("select batch::bigint as batch, count(*)::bigint as n, sum(v)::bigint as total from (select v // 50 as batch, v from range(150) as t (v)) group by batch")
+def stream_rate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The generated source: three micro-batches of fifty numbers."""
+    return windows.generated(spark, rows=50, batches=3)
