@@ -54,5 +54,5 @@ def might_contain(df: DataFrame, key: str, bloom: tuple[DataFrame, int, int], na
     distinct = df.select(key).where(F.col(key).isNotNull()).distinct()
     at = distinct.select(key, F.explode(places(F.col(key), bits, hashes)).alias("at"))
     at = at.select(key, F.bitmap_bucket_number("at").alias("bucket"), F.bitmap_bit_position("at").alias("pos"))
-    probed = at.join(rows, "bucket", "left").groupBy(key).agg(F.min((F.col("bits").isNotNull() & _is_set(F.col("bits"), F.col("pos"))).cast("int")).alias("hit"))
-    return df.join(probed, key, "left").withColumn(name, F.coalesce(F.col("hit") == 1, F.lit(False))).drop("hit")
+    probed = at.join(rows, "bucket", "left").groupBy(key).agg(F.min((F.col("bits").isNotNull() & _is_set(F.col("bits"), F.col("pos"))).cast("int")).alias("__hit"))
+    return df.join(probed, key, "left").withColumn(name, F.coalesce(F.col("__hit") == 1, F.lit(False))).drop("__hit")

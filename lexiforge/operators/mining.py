@@ -40,8 +40,12 @@ def score(c12, c21, h1, h2):
 
 
 def simple(docs: DataFrame, freq: DataFrame, threshold: float = 0.1, include_self: bool = False, **analyzer) -> DataFrame:
-    """The plain algorithm; totals are summed from the postings for every pair, which is what makes it slow."""
-    ordered = pair_counts(docs, **analyzer)
+    """The plain algorithm: ordered pairs, then simple_scores."""
+    return simple_scores(pair_counts(docs, **analyzer), freq, threshold, include_self)
+
+
+def simple_scores(ordered: DataFrame, freq: DataFrame, threshold: float = 0.1, include_self: bool = False) -> DataFrame:
+    """Scores of (w1, w2, hits); totals are summed from the postings for every pair, which is what makes it slow."""
     back = ordered.select(F.col("w1").alias("w2"), F.col("w2").alias("w1"), F.col("hits").alias("c21"))
     both = ordered.withColumnRenamed("hits", "c12").join(back, ["w1", "w2"]).where("w1 <= w2" if include_self else "w1 < w2")
     first = both.join(freq.select(F.col("term").alias("w1"), F.col("tf").alias("t1")), "w1").groupBy("w1", "w2", "c12", "c21").agg(F.sum("t1").alias("h1"))

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Sequence
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -22,6 +23,7 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 _OWN_ROOTS: dict[str, str] = {}  # by application, where the session names no folder
+_MARKED: set[str] = set()  # scratch folders that are deleted at exit
 
 
 def shared_root(spark: SparkSession) -> str:
@@ -38,8 +40,18 @@ def shared_root(spark: SparkSession) -> str:
 
 
 def scratch(spark: SparkSession, tag: str) -> str:
-    """A new folder of this application under the shared one."""
-    return f"{shared_root(spark)}/lexiforge/{spark.sparkContext.applicationId}/{tag}-{uuid.uuid4().hex}"
+    """A new folder of this application under the shared one. All of them go when the driver's JVM ends."""
+    own = _scratch_root(spark)
+    if own not in _MARKED:
+        path, fs = _path(spark, own)
+        fs.mkdirs(path)
+        fs.deleteOnExit(path)
+        _MARKED.add(own)
+    return f"{own}/{tag}-{uuid.uuid4().hex}"
+
+
+def _scratch_root(spark: SparkSession) -> str:
+    return f"{shared_root(spark)}/lexiforge/{spark.sparkContext.applicationId}"
 
 
 def _path(spark: SparkSession, uri: str):
@@ -48,9 +60,10 @@ def _path(spark: SparkSession, uri: str):
 
 
 def clear_scratch(spark: SparkSession) -> None:
-    """Deletes this application's intermediate tables. Results are lazy: call it once they are written."""
-    path, fs = _path(spark, f"{shared_root(spark)}/lexiforge/{spark.sparkContext.applicationId}")
+    """Deletes this application's intermediate tables now. Results are lazy: call it once they are written."""
+    path, fs = _path(spark, _scratch_root(spark))
     fs.delete(path, True)
+    _MARKED.discard(_scratch_root(spark))
 
 
 def read_text(spark: SparkSession, uri: str) -> str | None:
@@ -78,6 +91,20 @@ def stored_bytes(spark: SparkSession, uri: str) -> int:
     return fs.getContentSummary(path).getLength()
 
 
+def column_bytes(uri: str, columns: Sequence[str]) -> int:
+    """Compressed bytes of some top-level columns of the Parquet files under a path, from their footers."""
+    import pyarrow.dataset as ds
+    import pyarrow.fs as pafs
+
+    fs, base = pafs.FileSystem.from_uri(uri)
+    total = 0
+    for part in ds.dataset(base, filesystem=fs, format="parquet").get_fragments():
+        for g in range(part.metadata.num_row_groups):
+            group = part.metadata.row_group(g)
+            total += sum(c.total_compressed_size for c in map(group.column, range(group.num_columns)) if c.path_in_schema.split(".")[0] in columns)
+    return total
+
+
 def written(df: DataFrame, tag: str) -> DataFrame:
     """df as a written table: later jobs read it, and no lineage or lost executor matters any more."""
     path = scratch(df.sparkSession, tag)

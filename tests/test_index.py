@@ -22,6 +22,30 @@ def test_worked_example(spark):
     assert wide["cloud"] == {1: 2, 3: 1}
 
 
+def test_wide_rows_are_bounded(spark):
+    """A term in every document falls into chunks, none longer than asked for."""
+    d = spark.createDataFrame([(k, "same") for k in range(250)], "doc_id bigint, content string").coalesce(1)
+    rows = build.wide_rows(build.freq_postings(d), chunk=40).collect()
+    assert max(len(r.docs) for r in rows) <= 40 and sorted(x for r in rows for x in r.docs) == list(range(250))
+
+
+def test_positions_by_both_ways(spark):
+    from lexiforge.functions.text import term_positions
+
+    d = spark.createDataFrame([(1, "a b a c"), (2, ""), (3, None), (4, "é é b")], "doc_id bigint, content string")
+    a, b = ({(r.term, r.doc_id): r.positions for r in term_positions(d, mode).collect()} for mode in ("arrow", "explode"))
+    assert a == b == {("a", 1): [0, 2], ("b", 1): [1], ("c", 1): [3], ("é", 4): [0, 1], ("b", 4): [2]}
+
+
+def test_fences_of_many_files(spark):
+    """With fences on the driver, or asked for in the table: the same files."""
+    i = access.TermIndex.build(load_documents(spark, SF), regions=6)
+    few = layout.Fences(i.fences, most=2)
+    for lo, hi in (("a", "b"), ("the", "the"), ("zzz", "zzzz"), ("", "~")):
+        assert sorted(i.by_term.between(lo, hi)) == few.between(lo, hi)
+    assert set(i.by_id.holding([3, 150])) <= set(i.by_id.between(0, 10**6)) and access.fetch(i, [3, 150, 10**9]).count() == 2
+
+
 def test_counts_add_up(spark):
     i = index_of(spark, SF)
     assert i.freq.count() == 50_243 and i.freq.agg(F.sum("tf")).first()[0] == 78_403 and i.terms.count() == 22_689

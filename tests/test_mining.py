@@ -72,6 +72,22 @@ def test_bound(spark):
     assert scored.where("score > 1.0 / greatest(h1, h2) or score > 0.5").count() == 0
 
 
+def test_bloom_ways_agree(spark, monkeypatch):
+    t = index_of(spark, SF).terms
+    f = bloom.build(t.where("hits > 1").select("term"), "term", 0.05)
+    constant = {(r.term, r.hit) for r in bloom.might_contain(t.select("term"), "term", f, "hit").collect()}
+    plan = bloom.might_contain(t.select("term"), "term", f, "hit")._jdf.queryExecution().executedPlan().toString()
+    assert "Exchange" not in plan and "Join" not in plan
+    monkeypatch.setattr(bloom, "MOST_CONSTANT", 0)
+    assert constant == {(r.term, r.hit) for r in bloom.might_contain(t.select("term"), "term", f, "hit").collect()}
+
+
+def test_frequent_words_are_dropped_in_the_document_pass(spark):
+    i = index_of(spark, SF)
+    plan = mining.rare_pairs(i.docs, mining.word_totals(i.freq), 0.1)._jdf.queryExecution().executedPlan().toString()
+    assert "BroadcastHashJoin" in plan and "Exchange hashpartitioning" not in plan
+
+
 def test_bloom(spark):
     t = index_of(spark, SF).terms
     known, other = t.where("hits > 1").select("term"), t.where("hits = 1").select("term")

@@ -58,6 +58,25 @@ def test_own_profile_is_stored_and_picks_well(spark):
     assert i.profile() is p
 
 
+def test_auto_is_near_the_best_strategy(spark):
+    """Over the six bands the chosen strategy takes at most half as long again as the fastest (and a little for noise)."""
+    import time
+
+    i = index_of(spark, SF)
+
+    def timed(how, term):
+        taken = []
+        for _ in range(3):
+            t = time.perf_counter()
+            how(i, term).write.format("noop").mode("overwrite").save()
+            taken.append(time.perf_counter() - t)
+        return min(taken)
+
+    for _, term, df in workload_terms(i):
+        by = {"scan": timed(search.scan, term), "parallel": timed(search.parallel, term), "sequential": timed(lambda i, t: search.sequential(i, t, 256), term)}
+        assert by[pick(df, i.profile()).strategy] <= 1.5 * min(by.values()) + 0.15
+
+
 def test_published_choice_goes_by_share():
     p = PointProfile(n_docs=1000)
     assert pick(653, p).strategy == "parallel" and p.seconds("parallel", 653.1) == pytest.approx(904, rel=0.01)

@@ -119,13 +119,45 @@ def test_rebuild_baseline(spark, store):
     assert {(r.term, r.doc_id): r.tf for r in rebuilt.collect()} == postings(store)
 
 
-def test_scratch_is_cleared_per_application(spark):
-    from lexiforge.session import clear_scratch, stored_bytes, written
+def test_scratch_is_cleared_at_exit(tmp_path):
+    """In a session of its own: tables are there while it runs, and gone after it."""
+    import os
+    import subprocess
+    import sys
+
+    code = f"""
+from pyspark.sql import SparkSession
+from lexiforge.session import clear_scratch, stored_bytes, written
+s = SparkSession.builder.master("local[1]").config("spark.ui.enabled", "false").config("spark.checkpoint.dir", "file://{tmp_path}").getOrCreate()
+path = written(s.range(10), "gone").inputFiles()[0].rsplit("/", 1)[0]
+assert stored_bytes(s, path) > 0 and s.sparkContext.applicationId in path
+clear_scratch(s)
+again = written(s.range(10), "left").inputFiles()[0]
+print("kept", os.path.exists(again.removeprefix("file:").replace("///", "/")))
+"""
+    said = subprocess.run([sys.executable, "-c", "import os\n" + code], env=os.environ | {"PYTHONPATH": os.getcwd()}, capture_output=True, text=True, timeout=200)
+    assert "kept True" in said.stdout, said.stderr[-2000:]
+    assert not [f for _, _, names in os.walk(tmp_path) for f in names if f.endswith(".parquet")]
+
+
+def test_replayed_eventual_batch_is_ignored(spark, store):
+    for _ in range(2):
+        Updater(store, visibility="eventual").insert(frame(spark, (5, "k")), batch=("s", 0))
+    assert store.table("docs").where("doc_id = 5").count() == 1 == store.table("freq").where("doc_id = 5").count()
+
+
+def test_eventual_upsert_hides_what_it_replaces(spark, store):
+    seen = []
+    attach = store.attach
 
-    t = written(spark.range(10), "gone")
-    path = t.inputFiles()[0].rsplit("/", 1)[0]
-    assert stored_bytes(spark, path) > 0 and spark.sparkContext.applicationId in path
-    assert callable(clear_scratch)  # clearing here would take other tests' tables
+    def watched(paths, batch=None):
+        out = attach(paths, batch)
+        seen.append((store.table("docs").where("doc_id = 1 and content = 'z'").count(), store.table("freq").where("doc_id = 1").count()))
+        return out
+
+    store.attach = watched
+    Updater(store, visibility="eventual").upsert(frame(spark, (1, "z")))
+    assert seen == [(1, 0), (1, 1)] and postings(store) == {("z", 1): 1, ("b", 2): 1}
 
 
 def test_in_memory_view_is_no_store(spark, store):
