@@ -8,15 +8,18 @@ one executor holds.
 from __future__ import annotations
 
 from collections.abc import Iterator, Sequence
+from contextlib import contextmanager
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame, Window
+from pyspark.errors import AnalysisException
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from ..session import scratch, shared_root, table, written
+from .. import session
+from ..session import scratch, shared_root, table
 
 #: A word is a run of anything but these ASCII blanks (space, tab to carriage return).
 WORD = r"[^\x20\x09-\x0D]+"
@@ -25,6 +28,33 @@ BLANKS = " \t\n\x0b\x0c\r"
 HOT_SHARE = 1024
 
 
+@contextmanager
+def small_batches(spark: SparkSession, rows: int = 1000) -> Iterator[None]:
+    """While a job runs, Arrow batches of few rows (the default is 10,000): what the JVM holds of whole texts is small too.
+    The session gets its own setting back."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(key)
+    if not 0 < int(before) <= rows:
+        spark.conf.set(key, str(rows))
+    try:
+        yield
+    finally:
+        spark.conf.set(key, before)
+
+
+def bound_batches(spark: SparkSession, rows: int = 1000) -> None:
+    """Arrow batches of whole texts must fit a Python worker: few rows each (default is 10,000)."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(spark.conf.get(key, "10000")) <= rows:
+        spark.conf.set(key, str(rows))
+
+
+def written(df: DataFrame, tag: str) -> DataFrame:
+    """df as a written table, made in small Arrow batches."""
+    with small_batches(df.sparkSession):
+        return session.written(df, tag)
+
+
 def slices(batches: Iterator[pa.RecordBatch], column: str = "text", rows: int = 1000, most_bytes: int = 1 << 22) -> Iterator[pa.RecordBatch]:
     """Arrow batches cut, without a copy, to few rows and bytes of a column each (one row may be longer).
 
@@ -41,25 +71,20 @@ def slices(batches: Iterator[pa.RecordBatch], column: str = "text", rows: int =
             at = stop
 
 
-def bound_batches(spark, rows: int = 1000) -> None:
-    """Arrow batches of whole texts must fit a Python worker: few rows each (default is 10,000)."""
-    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
-    if not 0 < int(spark.conf.get(key, "10000")) <= rows:
-        spark.conf.set(key, str(rows))
-
-
 def with_row_key(docs: DataFrame, tag: str = "rows") -> DataFrame:
     """docs and ``__file``, ``__row``: a key of each row that stays the same over scans.
 
     It is the place of the row in its Parquet file. Rows that don't come from files are written first.
     """
     try:
-        return docs.select("*", F.xxhash64("_metadata.file_path").alias("__file"), F.col("_metadata.row_index").alias("__row"))
-    except Exception as e:  # only a plan that is no file scan has no such column
-        if "UNRESOLVED_COLUMN" not in str(e) and "_metadata" not in str(e):
+        place = docs.metadataColumn("_metadata")
+        return docs.select("*", F.xxhash64(place["file_path"]).alias("__file"), place["row_index"].alias("__row"))
+    except AnalysisException as e:  # a plan that is no file scan has no such column
+        if not (e.getCondition() or "").startswith(("UNRESOLVED_COLUMN", "METADATA_COLUMN", "FIELD_NOT_FOUND")):
             raise
-        docs = written(docs, tag)
-        return docs.select("*", F.xxhash64("_metadata.file_path").alias("__file"), F.col("_metadata.row_index").alias("__row"))
+    docs = written(docs, tag)
+    place = docs.metadataColumn("_metadata")
+    return docs.select("*", F.xxhash64(place["file_path"]).alias("__file"), place["row_index"].alias("__row"))
 
 
 def held(df: DataFrame, keep: Sequence[str], **columns) -> DataFrame:
@@ -111,7 +136,7 @@ def ranked(df: DataFrame, order: Sequence, name: str, tag: str) -> DataFrame:
     return local.join(F.broadcast(starts), "__part").select(*cols, (first + F.col("__start")).alias(name))
 
 
-__all__ = ["attach", "bound_batches", "by_key", "held", "ranked", "schema", "scratch", "shared_root", "slices", "table", "with_row_key", "written"]
+__all__ = ["attach", "by_key", "held", "ranked", "schema", "scratch", "shared_root", "slices", "table", "with_row_key", "written"]
 
 LONG, STR, BIN, INT = T.LongType(), T.StringType(), T.BinaryType(), T.IntegerType()
 

@@ -6,14 +6,16 @@ partition of its own, the two with the largest spread are merged again and again
 one on the emptiest of the other, until one partition is left whose windows are near-equal. If a window
 exceeds the capacity, the number of windows rises by one and the batch is partitioned anew. The last piece
 of a batch is cut where the windows are nearly full, and the rest goes to the next batch. What is left of
-a document is cut into pieces of `most_piece` ids, as small pieces are what lets the spread vanish.
+a document is cut into pieces of `most_piece` ids, as small pieces are what lets the spread vanish. Tiny
+documents are first laid end to end in bundles of up to BUNDLE ids, which are then partitioned as one piece
+each, so a batch is a bounded number of pieces, however short the documents are.
 
 A piece is in one window and each id in one piece. A task handles the documents of its own partition, a
 bounded batch at a time, and nothing is shuffled. A null text is an empty one: it has the end id alone.
 Repeated rows are packed each for itself. Extra columns are ignored.
 
 Pre-tokens of this kind of tokenizer never span blanks, so words are encoded once per task and looked up
-after that, in lower case; the cache is emptied when it has grown to a bound.
+after that, in lower case; the cache is emptied when it has grown beyond a bound (by a slice of texts at most).
 """
 
 from __future__ import annotations
@@ -28,6 +30,7 @@ from itertools import count
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -39,70 +42,89 @@ PIECES = C.schema(doc_id=C.LONG, start=C.LONG, length=C.LONG, ids_crc32=C.LONG,
 
 #: Letters (lower case, Latin-1), single digits, and runs of other ASCII signs are pre-tokens of their own.
 PARTS = re.compile("[a-zß-öø-ÿ]+|[0-9]|[!-&(-/:-@[-`{-~]+")
+BUNDLE = 64  # ids
 SIGNS = b".,;:!?%&*#$"  # signs that often end a word; a run of signs is one pre-token
-WORD_END = "</w>"
 
 
 class WordEncoder:
     """Ids of a text by way of its words; equal to encoding the whole text if no pre-token spans blanks.
 
-    A new word that consists of plain letters, digits and signs is put together from its pre-tokens; many
-    unknown pre-tokens are encoded as one text, which is cut again after each id that ends a pre-token.
+    A new word that consists of plain letters, digits and signs is put together from its pre-tokens, which
+    go to the tokenizer's model directly, in the characters that stand for their bytes there.
     """
 
-    def __init__(self, path: str, most_words: int = 2_000_000):
+    def __init__(self, path: str, most_words: int = 600_000):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # a task has one core
         from tokenizers import Tokenizer
+        from tokenizers.pre_tokenizers import ByteLevel
 
-        self.tokenizer, self.known, self.most = Tokenizer.from_file(path), {}, most_words
-        self.ends = np.zeros(self.tokenizer.get_vocab_size(), bool)
-        self.ends[[i for t, i in self.tokenizer.get_vocab().items() if t.endswith(WORD_END)]] = True
+        self.tokenizer, self.known, self.most = Tokenizer.from_file(path), {b"": b""}, most_words
+        self.model, shown = self.tokenizer.model, ByteLevel(add_prefix_space=False, use_regex=False)
+        self.chars: dict[int, str] = {}  # of the bytes of ASCII signs and letters and of Latin-1
+        for c in map(chr, [*range(0x21, 0x7F), *range(0xA1, 0x100)]):
+            self.chars.update(zip(c.encode(), shown.pre_tokenize_str(c)[0][0]))
 
-    def learn_parts(self, parts: list[bytes]) -> None:
-        for k in range(0, len(parts), 4096):
-            some = parts[k : k + 4096]
-            ids = np.array(self.tokenizer.encode(b" ".join(some).decode(), add_special_tokens=False).ids, "<u4")
-            cuts = (np.flatnonzero(self.ends[ids]) + 1).tolist()
-            if len(cuts) != len(some):
-                raise ValueError("a pre-token has no id that ends it")
-            data = ids.tobytes()
-            self.known.update(zip(some, (data[4 * a : 4 * b] for a, b in zip([0, *cuts], cuts))))
+    def learn_parts(self, parts: Iterable[bytes]) -> None:
+        known, tokenize, chars = self.known, self.model.tokenize, self.chars
+        for part in parts:
+            text = part.decode() if part.isascii() else part.decode("latin-1").translate(chars)
+            known[part] = array("I", [t.id for t in tokenize(text)]).tobytes()
 
     def learn(self, words: Iterable[bytes]) -> None:
-        known, parts_of, whole, needed = self.known, [], [], set()
+        known, pairs, parts_of, whole, needed = self.known, [], [], [], set()
         for w in words:
+            if w.isalpha() and w.islower():  # ASCII letters
+                needed.add(w)
+                continue
             body = w.rstrip(SIGNS)
-            if body.isalpha():  # ASCII letters, then signs
-                body = body.lower()
-                parts = (body, w[len(body) :]) if len(body) < len(w) else (body,)
-            else:
-                text = w.decode().lower()
-                found = PARTS.findall(text)
-                if "<|" in text or sum(map(len, found)) != len(text):
-                    whole.append(w)
-                    continue
-                parts = tuple(x.encode() for x in found)
+            if body.isalpha() and body.islower():
+                pairs.append((w, body, w[len(body) :]))
+                continue
+            text = w.decode().lower()
+            found = PARTS.findall(text)
+            if "<|" in text or sum(map(len, found)) != len(text):
+                whole.append(w)
+                continue
+            parts = [x.encode() for x in found]
             needed.update(parts)
-            if parts != (w,):
+            if parts != [w]:
                 parts_of.append((w, parts))
+        for _, body, signs in pairs:
+            needed.add(body)
+            needed.add(signs)
         self.learn_parts([x for x in needed if x not in known])
+        for w, body, signs in pairs:
+            known[w] = known[body] + known[signs]
         for w, parts in parts_of:
             known[w] = b"".join(map(known.__getitem__, parts))
         for w in whole:
             known[w] = array("I", self.tokenizer.encode(w.decode(), add_special_tokens=False).ids).tobytes()
 
-    def encode(self, texts: Sequence[bytes], end_id: int) -> Iterator[np.ndarray]:
-        # bytes split at the ASCII blanks alone; the tokenizer lower-cases all but its special tokens
-        split = [(t if b"<|" in t else t.lower()).split() for t in texts]
-        words = set().union(*split)
-        missing = words.difference(self.known)
-        if len(self.known) + len(missing) > self.most:
+    def encode(self, texts: pa.Array, end_id: int) -> Iterator[np.ndarray]:
+        """Ids of each text and the end id. Distinct words of the texts are looked up, their ids are gathered."""
+        # the tokenizer lower-cases all but its special tokens; blanks are the ASCII ones
+        plain = pc.if_else(pc.match_substring(texts, "<|"), texts, pc.ascii_lower(texts))
+        split = pc.ascii_split_whitespace(plain)
+        coded = split.values.dictionary_encode()
+        words, get = coded.dictionary.cast(pa.binary()).to_pylist(), self.known.get
+        if len(self.known) > self.most:
             self.known.clear()
-            missing = words
-        self.learn(missing)
-        end = array("I", [end_id]).tobytes()
-        for own in split:
-            yield np.frombuffer(b"".join(map(self.known.__getitem__, own)) + end, np.uint32)
+            self.known[b""] = b""
+        ids = list(map(get, words))
+        if None in ids:
+            self.learn(w for w, i in zip(words, ids) if i is None)
+            ids = list(map(get, words))
+        flat = np.frombuffer(b"".join(ids), np.uint32)
+        sizes = np.fromiter(map(len, ids), np.int32, len(ids)) // 4
+        at, codes = np.cumsum(sizes, dtype=np.int32) - sizes, coded.indices.to_numpy()
+        n = sizes[codes]
+        ends = np.cumsum(n, dtype=np.int32)  # of a slice of texts: far below 2**31
+        places = np.repeat(at[codes] - (ends - n), n)
+        places += np.arange(len(places), dtype=np.int32)
+        tokens = flat[places]
+        cuts = np.concatenate(([0], ends))[split.offsets.to_numpy()].tolist()
+        for a, b in zip(cuts, cuts[1:]):
+            yield np.append(tokens[a:b], np.uint32(end_id))
 
 
 _ENCODERS: dict[str, WordEncoder] = {}  # one a worker process: a cache, never a result
@@ -167,8 +189,9 @@ class Packer:
     def __init__(self, first_id: int, capacity: int, windows: int, most_piece: int):
         self.next_id, self.capacity, self.most_piece = first_id, capacity, most_piece
         self.goal = windows * capacity - windows
-        self.pieces: list[tuple] = []  # (doc_id, start, ids, doc_tokens)
-        self.held = 0
+        self.units: list[list[tuple]] = []  # of pieces (doc_id, start, ids, doc_tokens)
+        self.sizes: list[int] = []
+        self.held, self.open = 0, -1  # ids held; the unit that still takes tiny pieces
 
     def row(self, piece: tuple, sequence: int, offset: int) -> tuple:
         doc, start, ids, total = piece
@@ -182,19 +205,28 @@ class Packer:
             at += self.capacity
         while at < total:
             length = min(total - at, self.most_piece, self.goal - self.held)
-            self.pieces.append((doc, at, ids[at : at + length], total))
+            piece = (doc, at, ids[at : at + length], total)
+            if length <= BUNDLE // 2 and self.open >= 0 and self.sizes[self.open] + length <= BUNDLE:
+                self.units[self.open].append(piece)
+                self.sizes[self.open] += length
+            else:
+                if length <= BUNDLE // 2:
+                    self.open = len(self.units)
+                self.units.append([piece])
+                self.sizes.append(length)
             at, self.held = at + length, self.held + length
             if self.held >= self.goal:
                 yield from self.flush()
 
     def flush(self) -> Iterator[tuple]:
-        for part in windows_for([len(p[2]) for p in self.pieces], self.capacity):
+        for part in windows_for(self.sizes, self.capacity):
             offset = 0
             for i in sorted(part):
-                yield self.row(self.pieces[i], self.next_id, offset)
-                offset += len(self.pieces[i][2])
+                for piece in self.units[i]:
+                    yield self.row(piece, self.next_id, offset)
+                    offset += len(piece[2])
             self.next_id += 1
-        self.pieces, self.held = [], 0
+        self.units, self.sizes, self.held, self.open = [], [], 0, -1
 
 
 def pack_task(path: str, end_id: int, capacity: int, windows: int, most_piece: int, rows: int):
@@ -208,9 +240,8 @@ def pack_task(path: str, end_id: int, capacity: int, windows: int, most_piece: i
             out.clear()
             return pa.RecordBatch.from_arrays(cols, PIECES.names)
 
-        for batch in batches:
-            texts = [t or b"" for t in batch.column("text").cast(pa.binary()).to_pylist()]
-            for doc, ids in zip(batch.column("doc_id").to_pylist(), known.encode(texts, end_id)):
+        for batch in C.slices(batches):
+            for doc, ids in zip(batch.column("doc_id").to_pylist(), known.encode(pc.fill_null(batch.column("text"), ""), end_id)):
                 out.extend(packer.add(doc, ids))
             if len(out) >= rows:
                 yield table()
@@ -224,8 +255,8 @@ def pack_task(path: str, end_id: int, capacity: int, windows: int, most_piece: i
 def packed(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", tokenizer: str = "word_bpe_49k.json", path: Callable[[str], str] = tokenizer_path, end_id: int = 1, capacity: int = 2048, windows: int = 96, most_piece: int = 512) -> DataFrame:
     """One row per piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset.
 
-    ``windows`` is how many windows a batch fills; a window shorter than the capacity is to be padded.
+    ``windows`` is how many windows a batch fills; a window shorter than the capacity is to be padded. The (narrow)
+    result is written, so it stays as it is.
     """
-    C.bound_batches(docs.sparkSession)
     d = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    return d.mapInArrow(pack_task(path(tokenizer), end_id, capacity, windows, most_piece, 20_000), PIECES)
+    return C.written(d.mapInArrow(pack_task(path(tokenizer), end_id, capacity, windows, most_piece, 20_000), PIECES), "packed")
