@@ -7,8 +7,8 @@ bands is a key under which no link is lost. Inside a block the fingerprints lie
 per bit with one lane per fingerprint. A query fingerprint meets all lanes at once: differing planes are
 added by carry-save adders, and the block is abandoned for it once every lane left exceeds the radius.
 Linked lanes leave the block and become the next queries, so a cluster costs one pass, not all its pairs,
-and gives a star of links, not all pairs. Blocks above `most_lanes` are cut into parts, and every pair of
-parts is compared, so none is dropped.
+and gives a star of links, not all pairs. Blocks above `most_lanes` are cut into parts; parts meet only where
+their rows are not linked yet (see linked), so a large cluster is compared part by part and no link is lost.
 
 Texts: null and blank texts have fingerprint zero, linked like any other. Rows with a null doc_id take part
 in linking; a component of such rows alone has a null component_id. Repeated rows are kept.
@@ -60,7 +60,7 @@ def fingerprints(groups: list[list[int]]) -> np.ndarray:
 
 def print_task(carry: list[str], size: int, seed: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in C.slices(batches):
             texts = batch.column("text").cast(pa.binary()).to_pylist()
             prints = fingerprints([shingle_hashes(t or b"", size, seed) for t in texts])
             yield pa.RecordBatch.from_arrays([batch.column(c) for c in carry] + [pa.array(prints.view(np.int64))], [*carry, "fp"])
@@ -70,7 +70,6 @@ def print_task(carry: list[str], size: int, seed: int):
 
 def with_fingerprint(docs: DataFrame, carry: Sequence[str], *, text_col: str = "text", size: int = 4, seed: int = 42) -> DataFrame:
     """carry and ``fp``, the fingerprint as a signed 64-bit number."""
-    C.bound_batches(docs.sparkSession)
     d = docs.select(*carry, F.col(text_col).alias("text"))
     out = T.StructType([*(d.schema[c] for c in carry), T.StructField("fp", C.LONG)])
     return d.mapInArrow(print_task(list(carry), size, seed), out)
@@ -171,7 +170,7 @@ def schemes(n: int, radius: int, lanes: int) -> list[tuple[int, int]]:
 
 
 def link_task(radius: int):
-    """Over rows sorted by block: (block, part_a, part_b) is one unit; its rows are compared."""
+    """Over rows sorted by (mask, block, unit): the rows of a unit are compared."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def table(links: list[tuple[int, int]]) -> pa.RecordBatch:
@@ -196,29 +195,52 @@ def link_task(radius: int):
     return run
 
 
-def in_units(keyed: DataFrame, by: list[str], name: str, most: int, weight: Column | None = None) -> DataFrame:
-    """Rows by block and ``unit``, sorted: blocks of a weight above `most` are cut into parts that all meet."""
-    sizes = keyed.groupBy(*by).agg(F.sum(F.lit(1) if weight is None else weight).alias("count")).where(F.col("count") > most)
-    # at most (number of keys a row) * rows / most blocks are that large; Spark broadcasts them if they are few
-    large = C.written(sizes.select(*by, F.ceil(2 * F.col("count") / most).cast("int").alias("parts")), "large-blocks")
-    rows = keyed.withColumn("unit", F.lit(0))
-    if large.take(1):
-        part = F.pmod(F.xxhash64(name), F.col("parts")).cast("int")
-        cut = keyed.join(large, by)
-        # part i meets part j in unit i * parts + j (i <= j); a row is in every unit that its part is in
-        other = F.explode(F.sequence(F.lit(0), F.col("parts") - 1))
-        cut = cut.withColumn("own", part).withColumn("other", other)
-        cut = cut.select(*keyed.columns, (F.least("own", "other") * F.col("parts") + F.greatest("own", "other") + 1).cast("int").alias("unit"))
-        rows = rows.join(large, by, "left_anti").unionByName(cut)
+def dealt(rows: DataFrame, by: list[str]) -> DataFrame:
     return rows.repartition(*by, "unit").sortWithinPartitions(*by, "unit")
 
 
+def linked(keyed: DataFrame, by: list[str], name: str, most: int, task, out: T.StructType, weight: Column | None = None) -> DataFrame:
+    """Links (a, b) that task finds in blocks of rows, whose components are those of all near pairs of a block.
+
+    Blocks of a weight above `most` are cut into parts, twice. First every part is compared by itself, with one
+    row of the block in all of them: what is near that row is one component after this, and costs one
+    comparison a row. Then only pairs that are not linked yet are left: the rows outside the block's largest
+    component meet its parts, and each other. So a block that is one cluster costs no more than its rows,
+    however many they are; no pair of different components goes uncompared.
+    """
+    size = F.lit(1) if weight is None else weight
+    sizes = keyed.groupBy(*by).agg(F.sum(size).alias("count"), F.min(name).alias("pivot")).where(F.col("count") > most)
+    # at most (keys a row) * rows / most blocks are that large; Spark broadcasts them if they are few
+    large = C.written(sizes.select(*by, F.ceil(2 * F.col("count") / most).cast("int").alias("parts"), "pivot"), "large-blocks")
+    if not large.take(1):
+        return dealt(keyed.withColumn("unit", F.lit(0)), by).mapInArrow(task, out)
+    cut = keyed.join(large, by).withColumn("own", F.pmod(F.xxhash64(name), F.col("parts")).cast("int"))
+    units = F.when(F.col(name) == F.col("pivot"), F.sequence(F.lit(0), F.col("parts") - 1)).otherwise(F.array("own"))
+    rows = keyed.join(large, by, "left_anti").withColumn("unit", F.lit(0)).unionByName(cut.select(*keyed.columns, F.explode(units).alias("unit")))
+    first = C.written(dealt(rows, by).mapInArrow(task, out), "links-in-parts")
+
+    known = components(first).select(F.col("node").alias(name), F.col("root").alias("label"))
+    cut = C.written(cut.join(known, name, "left").withColumn("label", F.coalesce("label", F.col(name))), "cut-blocks")
+    groups = cut.groupBy(*by, "label").agg(F.sum(size).alias("n"))
+    top = groups.groupBy(*by).agg(F.max_by("label", F.struct("n", "label")).alias("top"), (F.sum("n") - F.max("n")).alias("others")).where("others > 0")
+    top = C.written(top.select(*by, "top", F.ceil(2 * F.col("others") / most).cast("int").alias("chunks")), "largest-labels")
+    if not top.take(1):
+        return first
+    left = cut.join(top, by).withColumn("chunk", F.pmod(F.xxhash64(F.lit(1), name), F.col("chunks")).cast("int"))
+    every = lambda n: F.sequence(F.lit(0), F.col(n) - 1)
+    resident = F.transform(every("chunks"), lambda c: F.col("own") * F.col("chunks") + c)
+    among = F.transform(every("chunks"), lambda c: -1 - (F.least("chunk", c) * F.col("chunks") + F.greatest("chunk", c)))
+    other = F.concat(F.transform(every("parts"), lambda i: i * F.col("chunks") + F.col("chunk")), among)
+    rest = left.select(*keyed.columns, F.explode(F.when(F.col("label") == F.col("top"), resident).otherwise(other)).alias("unit"))
+    return first.unionByName(dealt(rest, by).mapInArrow(task, out))
+
+
 def near_links(prints: DataFrame, *, radius: int = 4, lanes: int = 1024, most_lanes: int = 8192) -> DataFrame:
     """Links (a, b) whose components are those of all pairs within the radius; prints: distinct ``fp``."""
     masks = schemes(prints.count(), radius, lanes)
     signed = [(k, m - (1 << 64) if m >> 63 else m) for k, m in masks]
     keyed = prints.select("fp", F.explode(F.array(*(F.struct(F.lit(k).alias("mask"), F.col("fp").bitwiseAND(F.lit(m)).alias("block")) for k, m in signed))).alias("k")).select("fp", "k.mask", "k.block")
-    return in_units(keyed, ["mask", "block"], "fp", most_lanes).mapInArrow(link_task(radius), C.schema(a=C.LONG, b=C.LONG))
+    return linked(keyed, ["mask", "block"], "fp", most_lanes, link_task(radius), C.schema(a=C.LONG, b=C.LONG))
 
 
 def near_duplicates(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", carry: Sequence[str] = (), size: int = 4, seed: int = 42, radius: int = 4) -> DataFrame:
