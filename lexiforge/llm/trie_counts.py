@@ -111,7 +111,7 @@ def count_task(carry: list[str], path: str):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         if path not in _TRIES:
             _TRIES[path] = UnigramTrie(zipf_scores(model_pieces(path)))
-        for batch in batches:
+        for batch in C.slices(batches):
             rows = list(_TRIES[path].totals([t or b"" for t in batch.column("text").cast(pa.binary()).to_pylist()]))
             cols = [batch.column(c) for c in carry] + [pa.array([r[k] for r in rows], pa.int64()) for k in range(3)]
             yield pa.RecordBatch.from_arrays(cols, [*carry, "n_pretokens", "n_tokens", "score_micronats"])
@@ -120,12 +120,11 @@ def count_task(carry: list[str], path: str):
 
 
 def token_counts(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", carry: Sequence[str] = (), tokenizer: str = "piece_bpe_32k.model", path: Callable[[str], str] = tokenizer_path) -> DataFrame:
-    """Per row: doc_id, n_pretokens, n_tokens, score_micronats. Nothing is shuffled."""
-    C.bound_batches(docs.sparkSession)
+    """Per row: doc_id, n_pretokens, n_tokens, score_micronats; written. Nothing is shuffled."""
     names = ["doc_id", *carry]
     d = docs.select(F.col(id_col).alias("doc_id"), *carry, F.col(text_col).alias("text"))
     out = T.StructType([*(d.schema[c] for c in names), *C.schema(n_pretokens=C.LONG, n_tokens=C.LONG, score_micronats=C.LONG)])
-    return d.mapInArrow(count_task(names, path(tokenizer)), out)
+    return C.written(d.mapInArrow(count_task(names, path(tokenizer)), out), "token-counts")
 
 
 def terminal_counts(docs: DataFrame, *, text_col: str = "text", tokenizer: str = "piece_bpe_32k.model", path: Callable[[str], str] = tokenizer_path) -> DataFrame:

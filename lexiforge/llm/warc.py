@@ -136,7 +136,7 @@ def writer(root: str, date: str, frame_bytes: int, bundle_bytes: int, level: int
             cols = list(zip(*rows)) or [[]] * len(INDEX)
             return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.string(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int64()))], INDEX.names)
 
-        for batch in batches:
+        for batch in C.slices(batches, "payload", 500):
             rows = []
             for page, url, payload, digest, leader in zip(*(batch.column(k).to_pylist() for k in ("page_id", "url", "payload", "digest", "leader"))):
                 if out is None:
@@ -204,7 +204,6 @@ def write_archives(pages: DataFrame, root: str | None = None, *, id_col: str = "
     or more, a second one writes. Digests of very many pages join by a bounded broadcast.
     """
     spark = pages.sparkSession
-    C.bound_batches(spark, 500)
     root = root or C.scratch(spark, "warc")
     payload = F.coalesce(F.encode(F.col(html_col), "UTF-8"), F.lit(b""))
     p = pages.select(F.col(id_col).cast("long").alias("page_id"), F.col(url_col).alias("url"), payload.alias("payload"))
