@@ -13,7 +13,8 @@ documents is taken. In a block, long documents are decided first, so that what i
 
 Nulls: a null text has size 0, a null source is a source of its own (last in the order). Documents without
 words are decided like others, for copies, but take no words. Repeated rows are decided each for itself.
-All random draws derive from the seed and doc_id: reruns agree.
+All random draws derive from the seed and doc_id (and from the place of a row in its table, if ids are null or
+repeated): reruns agree. Extra columns are ignored; of very long texts only the size is kept.
 """
 
 from __future__ import annotations
@@ -24,7 +25,7 @@ from collections.abc import Iterator, Sequence
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -144,18 +145,28 @@ def block_task(names: list[str], seed: int):
     return run
 
 
+def block_hash(rows: DataFrame, seed: int) -> Column:
+    """What deals rows to blocks: a hash of doc_id. If ids are null or repeated, of the row's place in the written
+    table as well, as rows of one id would all be in one block, and so in one task."""
+    n, ids = rows.agg(F.count(F.lit(1)), F.count_distinct("doc_id")).first()
+    if n == ids:
+        return F.xxhash64(F.lit(seed), "doc_id")
+    part = F.regexp_extract("_metadata.file_name", r"part-(\d+)", 1)  # the same in each run, unlike the folder's name
+    return F.xxhash64(F.lit(seed), "doc_id", part, "_metadata.row_index")
+
+
 def mixed(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", carry: Sequence[str] = (), weights: Sequence[float] = (5, 2, 1), share: float = 1.5, cap: float = 2.0, block_rows: int = 512, seed: int = 7) -> DataFrame:
     """Per row: doc_id, size, source_size, target, taken (words) and copies, with carry."""
     size = F.coalesce(F.regexp_count(F.col(text_col), F.lit(C.WORD)), F.lit(0)).cast("long")
     key = F.coalesce(F.concat(F.lit("="), F.col(source_col)), F.lit("null"))
     d = docs.select(F.col(id_col).alias("doc_id"), *carry, F.col(source_col).alias("source"), key.alias("skey"), size.alias("size"))
     d = C.written(d, "sizes")
+    d = d.withColumn("h", block_hash(d, seed))
     sources = d.groupBy("skey").agg(F.first("source").alias("source"), F.count(F.lit(1)).alias("n"), F.sum("size").alias("source_size"))
     targets = C.written(source_targets(C.written(sources, "sources"), weights, share, cap).drop("source", "weight"), "targets")
     ratio = F.when(F.col("source_size") > 0, F.col("target") / F.col("source_size")).otherwise(F.lit(0.0))
     rows = C.attach(d.drop("source"), targets, "skey", "n").withColumn("ratio", ratio)
-    h = F.xxhash64(F.lit(seed), "doc_id")
-    rows = rows.withColumns({"base": F.floor("ratio").cast("long"), "p": F.col("ratio") - F.floor("ratio"), "h": h, "blocks": F.ceil(F.col("n") / block_rows).cast("long")})
+    rows = rows.withColumns({"base": F.floor("ratio").cast("long"), "p": F.col("ratio") - F.floor("ratio"), "blocks": F.ceil(F.col("n") / block_rows).cast("long")})
     rows = rows.drop("ratio", "skey", "n")
     done = None
     while True:
