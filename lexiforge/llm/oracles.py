@@ -79,7 +79,10 @@ def secrets_sql() -> str:
     return f"""
     with d as materialized (select doc_id, coalesce(text, '') as t from documents),
     base as (select doc_id, nth, kind, a, a + n as b from ({spans("assign", secrets.ASSIGN, 2)} union all {spans("access", secrets.ACCESS)} union all {spans("hex", secrets.HEX)}) where kind <> 'assign' or length(part) >= {secrets.LEAST_SECRET}),
-    cand as (select doc_id, {kind} as nth, a, part, row_number() over () as id from ({spans(secrets.KINDS[3], secrets.CANDIDATE)}) where not regexp_matches(part, {quoted(secrets.ALLOWED)}) and regexp_matches(part, '[0-9]') and regexp_matches(part, '[A-Za-z]')),
+    runs as ({spans(secrets.KINDS[3], secrets.CANDIDATE)}),
+    cut as (select doc_id, a, string_split_regex(part, {quoted(secrets.ALLOWED)}) as gaps, regexp_extract_all(part, {quoted(secrets.ALLOWED)}) as found from runs),
+    pieces as (select doc_id, a + coalesce(list_sum(list_transform(gaps[1:i - 1], lambda x: length(x))), 0)::bigint + coalesce(list_sum(list_transform(found[1:i - 1], lambda x: length(x))), 0)::bigint as a, gaps[i] as part from (select *, unnest(range(1, len(gaps) + 1)) as i from cut)),
+    cand as (select doc_id, {kind} as nth, a, part, row_number() over () as id from pieces where length(part) >= {w} and regexp_matches(part, '[0-9]') and regexp_matches(part, '[A-Za-z]')),
     win as (select id, doc_id, nth, a, unnest(range(0, length(part) - {w - 1})) as s, part from cand),
     chars as (select id, s, c, count(*) as n from (select id, s, unnest(string_split(substring(part, s + 1, {w}), '')) as c from win) group by all),
     conc as (select id, s, sum({table}[n + 1]) as conc from chars group by all),

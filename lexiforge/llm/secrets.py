@@ -7,10 +7,13 @@ The entropy kinds look at candidate strings, long runs of the characters that ke
 slides over each candidate; the counts of its characters change by one in and one out per step, and with
 them the sum of c*log2(c), in millionths, from which the Shannon entropy follows. A candidate is of the
 narrowest character class that holds it (hex or base64), and each class has a threshold of its own. Its
-span is from the first to the end of the last window above the threshold. Candidates that match the
-allow list (placeholders, alphabets) or have no digit beside letters (words of a language) are left alone.
+span is from the first to the end of the last window above the threshold. Windows that touch a match of the
+allow list (placeholders, alphabets) are suppressed: a candidate falls into the parts between its matches, each
+judged for itself, so a key beside the word "example" is still found. Parts without a digit beside letters
+(words of a language) are left alone.
 
-Positions are code points, ends exclusive. A null text is an empty one. Repeated rows give repeated results.
+Positions are code points, ends exclusive. A null text is an empty one. Repeated rows give repeated results,
+extra columns are ignored, texts and candidates may be of any length.
 """
 
 from __future__ import annotations
@@ -31,7 +34,7 @@ LEAST_SECRET = 6
 ALPHABET = "0123456789abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ+/=_-"
 WINDOW = 20
 CANDIDATE = rf"[0-9A-Za-z+/=_-]{{{WINDOW},}}"
-# Fixed allow list: placeholders and running alphabets, matched anywhere in a candidate, in either case.
+# Fixed allow list: placeholders and running alphabets, in either case.
 ALLOWED = r"(?i)example|sample|dummy|placeholder|changeme|redacted|xxxx|abcdefgh|01234567|12345678|00000000"
 
 
@@ -75,6 +78,23 @@ def pattern_spans(text: Column, pattern: str, kind: str, group: int = 0) -> Colu
     return F.when(text.rlike(pattern), found).otherwise(none)
 
 
+def parts_between(value: Column, pattern: str) -> Column:
+    """(at, part) of what lies between the matches of a pattern, the whole if there is none."""
+    steps = F.arrays_zip(F.split(value, pattern, -1).alias("gap"), F.regexp_extract_all(value, F.lit(pattern), F.lit(0)).alias("match"))
+    zero = F.struct(F.lit(0).alias("at"), F.array().cast("array<struct<at:int,part:string>>").alias("parts"))
+
+    def step(s: Column, x: Column) -> Column:
+        part = F.struct(s["at"].alias("at"), x["gap"].alias("part"))
+        return F.struct((s["at"] + F.length(x["gap"]) + F.coalesce(F.length(x["match"]), F.lit(0))).alias("at"), F.concat(s["parts"], F.array(part)).alias("parts"))
+
+    return F.when(value.rlike(pattern), F.aggregate(steps, zero, step, lambda s: s["parts"])).otherwise(F.array(F.struct(F.lit(0).alias("at"), value.alias("part"))))
+
+
+def counted(counts: Column, code: Column, by: int) -> Column:
+    """The counts with that of one character changed."""
+    return F.concat(F.slice(counts, 1, code), F.array(F.get(counts, code) + by), F.slice(counts, code + 2, len(ALPHABET)))
+
+
 def entropy_bounds(value: Column, most: Column) -> Column:
     """(first, last) start of the windows of a candidate with at most so much concentration, or nulls."""
     codes = F.transform(F.split(value, ""), lambda c: F.instr(F.lit(ALPHABET), c) - 1)
@@ -89,7 +109,8 @@ def entropy_bounds(value: Column, most: Column) -> Column:
         into = F.get(s["counts"], come) - F.when(come == go, 1).otherwise(0)
         total = s["sum"] + F.get(table, out - 1) - F.get(table, out) + F.get(table, into + 1) - F.get(table, into)
         total = F.when(go >= 0, total).otherwise(s["sum"] + F.get(table, into + 1) - F.get(table, into))
-        counts = F.transform(s["counts"], lambda n, i: n + F.when(i == come, 1).otherwise(0) - F.when(i == go, 1).otherwise(0))
+        more = counted(s["counts"], come, 1)
+        counts = F.when(come == go, s["counts"]).when(go >= 0, counted(more, go, -1)).otherwise(more)
         start = s["at"] - (WINDOW - 1)
         hit = (start >= 0) & (total <= most)
         moved = F.struct(counts.alias("counts"), total.alias("sum"), (s["at"] + 1).alias("at"), F.when(hit & s["first"].isNull(), start).otherwise(s["first"]).alias("first"), F.when(hit, start).otherwise(s["last"]).alias("last"))
@@ -100,7 +121,9 @@ def entropy_bounds(value: Column, most: Column) -> Column:
 
 def entropy_spans(text: Column, classes: Sequence[EntropyClass] = CLASSES) -> Column:
     """Spans of the entropy kinds, of the same form as those of the patterns."""
-    candidates = F.filter(pattern_spans(text, CANDIDATE, KINDS[0]), lambda x: ~x["part"].rlike(ALLOWED) & x["part"].rlike("[0-9]") & x["part"].rlike("[A-Za-z]"))
+    runs = pattern_spans(text, CANDIDATE, KINDS[0])
+    parts = F.flatten(F.transform(runs, lambda x: F.transform(parts_between(x["part"], ALLOWED), lambda p: F.struct((x["start"] + p["at"]).alias("start"), p["part"].alias("part")))))
+    candidates = F.filter(parts, lambda x: (F.length(x["part"]) >= WINDOW) & x["part"].rlike("[0-9]") & x["part"].rlike("[A-Za-z]"))
 
     def chosen(value: Column, of) -> Column:
         out = F.lit(of(classes[-1]))
