@@ -4,7 +4,8 @@ Every string of `least` bytes contains an anchor: the k-gram with the smallest h
 have equal anchors at equal places, so all repeats meet under the k-gram of their anchor, and anchors are
 few. Of each anchor the context is what such strings can reach: up to least-k bytes before it, least after.
 
-1. One scan finds the anchors. They are dealt by k-gram and sorted by a hash of the whole context. All but
+1. One scan finds the anchors. They are dealt by k-gram and sorted by a hash of the whole context (64 bits of three
+   polynomials, two of them modulo primes). All but
    the first with a context are repeats as far as the context reaches, and drop out with that; k-grams
    with one context have no repeat. What is left are anchors near the edge of a repeat.
 2. Only for these are contexts cut from the texts. Per k-gram their right contexts form a (sparse) suffix
@@ -68,6 +69,36 @@ class Powers:
         return cls.up[:n], cls.down[:n]
 
 
+class Residues:
+    """A polynomial hash modulo a prime: two different contexts of at most 176 bytes agree for at most 176 of the
+    2**31 bases, whatever their structure is (which 64-bit arithmetic alone does not promise)."""
+
+    def __init__(self, prime: int, base: int):
+        self.prime, self.base, self.inverse = prime, base, pow(base, -1, prime)
+        self.up = self.down = np.ones(1, np.int64)
+
+    def powers(self, n: int) -> None:
+        while len(self.up) < n:
+            k = len(self.up)
+            self.up = np.concatenate((self.up, self.up * pow(self.base, k, self.prime) % self.prime))
+            self.down = np.concatenate((self.down, self.down * pow(self.inverse, k, self.prime) % self.prime))
+
+    def sums(self, data: np.ndarray) -> np.ndarray:
+        self.powers(len(data) + 1)
+        out = np.zeros(len(data) + 1, np.int64)
+        np.multiply(self.up[: len(data)], data, out=out[1:])
+        out[1:] += self.up[: len(data)]  # byte + 1 times the power: below 2**39, so 2**23 of them fit
+        np.cumsum(out, out=out)
+        return out
+
+    def between(self, sums: np.ndarray, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+        return ((sums[b] - sums[a]) % self.prime * self.down[a] % self.prime).astype(np.uint64)
+
+
+# primes below 2**31 and bases drawn once
+RESIDUES = (Residues(2147483647, 1170746341), Residues(2147483629, 836582137))
+
+
 def segments(texts: Sequence[bytes], least: int, gram: int) -> Iterator[list[tuple[int, int, int, bytes]]]:
     """Buffers of (text, place of the piece in it, first own window, piece): long texts come in pieces.
 
@@ -119,6 +150,8 @@ def anchors(texts: Sequence[bytes], least: int = LEAST, gram: int = GRAM) -> Ite
         left, right = np.minimum(least - gram, pos), np.minimum(least, sizes[text] - pos)
         context = (sums[place + right] - sums[place - left]) * down[place - left]
         context = mixed(context + left.astype(np.uint64) * np.uint64(0x9E6C63D0876A9A47) + right.astype(np.uint64) * np.uint64(0xB5026F5AA96619E9))
+        for r in RESIDUES:
+            context = mixed(context + r.between(r.sums(data), place - left, place + right) * np.uint64(0xC2B2AE3D27D4EB4F))
         yield text, pos, mixed(grams[place] + np.uint64(1)), context
 
 
@@ -126,7 +159,7 @@ def anchor_task(least: int, gram: int):
     """Anchors of a task's documents; of equal contexts in a batch all but the first are covered already."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in C.slices(batches):
             ids = batch.column("ord").to_numpy(zero_copy_only=False)
             texts = [t or b"" for t in batch.column("text").cast(pa.binary()).to_pylist()]
             for text, pos, k, c in anchors(texts, least, gram):
@@ -186,7 +219,7 @@ def mark_task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def context_task(least: int, gram: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in C.slices(batches):
             rows: list[tuple] = []
             for doc, text, edges in zip(batch.column("ord").to_pylist(), batch.column("text").cast(pa.binary()).to_pylist(), batch.column("edges").to_pylist()):
                 for e in edges:
@@ -338,7 +371,7 @@ def window_repeats(contexts: DataFrame, least: int, gram: int) -> DataFrame:
 
 def cut_task(carry: list[str], least: int, gram: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in C.slices(batches):
             out: list[tuple] = []
             for text, covered, spans in zip(batch.column("text").cast(pa.binary()).to_pylist(), batch.column("covered").to_pylist(), batch.column("spans").to_pylist()):
                 text = text or b""
@@ -374,7 +407,6 @@ def in_order(docs: DataFrame, carry: Sequence[str]) -> DataFrame:
 def without_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", carry: Sequence[str] = (), least: int = LEAST, gram: int = GRAM, most_group: int = 250_000) -> DataFrame:
     """Per row: doc_id, n_bytes, n_removed, n_spans, kept_sha256 and ``removed``, the spans in bytes."""
     spark = docs.sparkSession
-    C.bound_batches(spark)
     names = ["doc_id", *carry]
     docs = in_order(docs.select(F.col(id_col).alias("doc_id"), *carry, F.col(text_col).alias("text")), carry)
     found = docs.select("ord", "text").mapInArrow(anchor_task(least, gram), T.StructType([*C.schema(k=C.LONG, c=C.LONG, ord=C.LONG, pos=C.LONG), T.StructField("covered", T.BooleanType())]))
@@ -398,4 +430,4 @@ def without_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str =
     rows = texts.join(covered, "ord", "left").join(spans_of, "ord", "left")
     span = T.ArrayType(C.schema(start=C.LONG, stop=C.LONG))
     out = T.StructType([*(docs.schema[c] for c in names), *C.schema(n_bytes=C.LONG, n_removed=C.LONG, n_spans=C.LONG, kept_sha256=C.STR, removed=span)])
-    return rows.mapInArrow(cut_task(names, least, gram), out)
+    return C.written(rows.mapInArrow(cut_task(names, least, gram), out), "cut")
