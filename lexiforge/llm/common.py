@@ -42,13 +42,6 @@ def small_batches(spark: SparkSession, rows: int = 1000) -> Iterator[None]:
         spark.conf.set(key, before)
 
 
-def bound_batches(spark: SparkSession, rows: int = 1000) -> None:
-    """Arrow batches of whole texts must fit a Python worker: few rows each (default is 10,000)."""
-    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
-    if not 0 < int(spark.conf.get(key, "10000")) <= rows:
-        spark.conf.set(key, str(rows))
-
-
 def written(df: DataFrame, tag: str) -> DataFrame:
     """df as a written table, made in small Arrow batches."""
     with small_batches(df.sparkSession):

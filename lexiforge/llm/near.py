@@ -7,8 +7,8 @@ shares no key with probability 4e-13, and differs in more than RADIUS bits with
 closer pairs. Candidates only say which texts meet: the shingle sets of a candidate component are compared
 in full, in whole numbers. Shingles are compared by 64-bit hashes, equal sets are found by a 128-bit digest.
 
-Components whose sets together hold over `most_shingles` shingles are cut into parts, and every pair of parts
-is compared. Blank and null texts have no shingles and are alike.
+Components whose sets together hold over `most_shingles` shingles are cut into parts, which meet where they are not
+linked yet (simhash.linked). Blank and null texts have no shingles and are alike.
 """
 
 from __future__ import annotations
@@ -66,7 +66,7 @@ def signed(numbers: Sequence[int]) -> np.ndarray:
 
 def sketch_task(key: list[str], size: int, seed: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in C.slices(batches):
             made = [sketch(shingle_set(t or b"", size, seed)) for t in batch.column("text").cast(pa.binary()).to_pylist()]
             columns = [pa.array(signed([m[0] for m in made])), pa.array([m[1] for m in made], pa.binary()), pa.array([signed(m[2]) for m in made], pa.list_(pa.int64()))]
             yield pa.RecordBatch.from_arrays([batch.column(c) for c in key] + columns, [*key, "node", "fp", "keys"])
@@ -76,7 +76,7 @@ def sketch_task(key: list[str], size: int, seed: int):
 
 def set_task(keep: list[str], size: int, seed: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in C.slices(batches):
             sets = [shingle_set(t or b"", size, seed) for t in batch.column("text").cast(pa.binary()).to_pylist()]
             columns = [pa.array([hashlib.blake2b(s.tobytes(), digest_size=16).digest() for s in sets], pa.binary()), pa.array([len(s) + 1 for s in sets], pa.int64()), pa.array([s.view(np.int64) for s in sets], pa.list_(pa.int64()))]
             yield pa.RecordBatch.from_arrays([batch.column(c) for c in keep] + columns, [*keep, "digest", "weight", "shingles"])
@@ -186,8 +186,7 @@ def candidate_classes(rows: DataFrame, *, radius: int = RADIUS, most_lanes: int
     """(node, root, n) of the sketches that are in a component of two rows or more; rows: node, fp, keys."""
     prints = C.written(rows.groupBy("node").agg(F.first("fp").alias("fp"), F.first("keys").alias("keys"), F.count(F.lit(1)).alias("n")), "sketches")
     keyed = prints.select("node", "fp", F.explode("keys").alias("block"))
-    units = simhash.in_units(keyed, ["block"], "node", most_lanes)
-    nodes = components(units.mapInArrow(link_task(radius), C.schema(a=C.LONG, b=C.LONG)))
+    nodes = components(simhash.linked(keyed, ["block"], "node", most_lanes, link_task(radius), C.schema(a=C.LONG, b=C.LONG)))
     classes = prints.select("node", "n").join(nodes, "node", "left").withColumn("root", F.coalesce("root", "node"))
     classes = C.written(classes, "sketch-classes")
     heads = C.written(classes.groupBy("root").agg(F.sum("n").alias("n_rows"), F.count(F.lit(1)).alias("n_nodes")).where("n_rows > 1"), "sketch-heads")
@@ -196,7 +195,6 @@ def candidate_classes(rows: DataFrame, *, radius: int = RADIUS, most_lanes: int
 
 def near_copies(docs: DataFrame, key: Sequence[str], *, carry: Sequence[str] = (), text_col: str = "text", size: int = SIZE, seed: int = 42, least: tuple[int, int] = LEAST, most_shingles: int = 4_000_000, most_lanes: int = 8192) -> DataFrame:
     """key, carry and ``near`` of the rows that met others: rows of equal ``near`` are of one component. key is unique."""
-    C.bound_batches(docs.sparkSession)
     key = list(key)
     d = docs.select(*key, *carry, F.col(text_col).alias("text"))
     fields = [d.schema[c] for c in key]
@@ -206,10 +204,10 @@ def near_copies(docs: DataFrame, key: Sequence[str], *, carry: Sequence[str] = (
     members = C.attach(rows.select(*key, "node"), classes, "node", "n").where("root is not null").select(*key, "root")
     keep = [*key, *carry, "root"]
     out = T.StructType([*(d.schema[c] for c in keep[:-1]), T.StructField("root", C.LONG), T.StructField("digest", C.BIN), T.StructField("weight", C.LONG), T.StructField("shingles", T.ArrayType(C.LONG))])
-    sets = C.written(d.join(C.written(members, "near-members"), key).select(*keep, "text").mapInArrow(set_task(keep, size, seed), out), "near-sets")
+    sets = C.written(C.by_key(d, C.written(members, "near-members"), key, "inner").select(*keep, "text").mapInArrow(set_task(keep, size, seed), out), "near-sets")
     distinct = C.written(sets.groupBy("digest").agg(F.first("root").alias("root"), F.first("weight").alias("weight"), F.first("shingles").alias("shingles"), F.count(F.lit(1)).alias("n")), "distinct-sets")
-    units = simhash.in_units(distinct.select("digest", "root", "weight", "shingles"), ["root"], "digest", most_shingles, F.col("weight"))
-    found = components(units.mapInArrow(verify_task(least), C.schema(a=C.BIN, b=C.BIN)))
+    sets_of = distinct.select("digest", "root", "weight", "shingles")
+    found = components(simhash.linked(sets_of, ["root"], "digest", most_shingles, verify_task(least), C.schema(a=C.BIN, b=C.BIN), F.col("weight")))
     near = distinct.select("digest", "n").join(found.select(F.col("node").alias("digest"), F.col("root").alias("near")), "digest", "left")
     near = C.written(near.select("digest", "n", F.coalesce("near", "digest").alias("near")), "near-classes")
     return C.attach(sets.select(*key, *carry, "digest"), near, "digest", "n").select(*key, *carry, "near")
