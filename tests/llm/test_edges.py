@@ -16,7 +16,7 @@ from tests.conftest import SF
 from . import brute
 
 #: Names that operators use inside, as columns of the input.
-CLASHING = ("n", "size", "kept", "root", "fp", "ord", "p", "h", "block", "rank", "recipe", "uid", "words", "lines", "edges", "covered", "digest", "payload", "best", "copies", "count", "target")
+CLASHING = ("n", "size", "kept", "root", "fp", "ord", "p", "h", "block", "rank", "recipe", "uid", "words", "lines", "edges", "covered", "digest", "payload", "best", "copies", "count", "target", "list", "near", "node", "hashes", "label", "unit", "__file", "__row", "__copy", "__copies", "_metadata")
 LONG = ("lorem ipsum dolor sit amet " * 40 + "x" * 3000 + " ") * 30
 ROWS = [
     (1, "one two three four five six seven", "en", "a", 1),
@@ -124,7 +124,7 @@ def test_toxicity_of_odd_rows(spark, odd, empty):
     for docs in (odd, empty):
         model, _, _ = toxicity.train_chain(docs, labels)
         assert toxicity.scored(docs, model).count() == docs.count()
-        assert toxicity.without_toxic(docs, model).columns == docs.columns
+        assert stages.toxicity_stage(spark, docs, SF).columns == docs.columns
     model, _, _ = toxicity.train_chain(odd, labels.limit(0))
     assert toxicity.scored(odd, model).where("toxic").count() == 0  # nothing is known to be toxic
 
@@ -139,6 +139,51 @@ def test_archive_of_odd_rows(spark):
     assert warc.read_archives(*warc.write_archives(pages.limit(0))).count() == 0
 
 
+def test_very_long_payload(spark):
+    long = "<p>" + "z" * 3_000_000
+    pages = spark.createDataFrame([(1, "u", long), (2, "u", long)], "page_id bigint, url string, html string")
+    got = {r.page_id: (r.record_type, r.refers_to, r.payload_bytes) for r in warc.read_archives(*warc.write_archives(pages)).collect()}
+    assert got == {1: ("response", None, 3_000_003), 2: ("revisit", 1, 3_000_003)}
+
+
+@pytest.mark.parametrize("row", [(None, None, None, None, None), (None, "", "en", "a", 0), (5, "same words in every row of this table", "en", "a", 9)])
+def test_tables_of_one_row_many_times(spark, row):
+    """Only null ids, only empty texts, only copies: one row out for each row in, and nothing in a single block or batch."""
+    docs = C.written(spark.createDataFrame([row] * 1500, SCHEMA), "same")
+    for name, operator in OPERATORS.items():
+        got = operator(docs)
+        assert (got.where("start = 0") if name == "packing" else got).count() == 1500, name
+    hashes = C.written(docs.select("doc_id"), "ids")
+    assert hashes.select(mixing.block_hash(hashes, 7).alias("x")).distinct().count() > 1000
+    assert recipes.exact_groups(docs).where("kept").count() == 1
+    assert stages.exact_dedup_stage(spark, docs, SF).count() == 1 == stages.near_copies_stage(spark, docs, SF).count()
+
+
+def test_batches_are_cut_to_rows_and_bytes():
+    import pyarrow as pa
+
+    batch = pa.RecordBatch.from_arrays([pa.array(["a" * 10, None, "b" * 50, "", "c"]), pa.array(range(5))], ["text", "i"])
+    parts = list(C.slices(iter([batch, batch.slice(0, 0)]), rows=2, most_bytes=12))
+    assert [p.column("i").to_pylist() for p in parts] == [[0, 1], [2], [3, 4]]
+
+
+def test_sessions_keep_their_batch_size(spark):
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(key)
+    C.written(spark.range(3), "any")
+    assert spark.conf.get(key) == before
+
+
+def test_tiny_pieces_are_bundled():
+    import numpy as np
+
+    p = packing.Packer(0, 2048, 96, 512)
+    rows = [r for d in range(50_000) for r in p.add(d, np.ones(1, np.uint32))]
+    assert len(p.units) <= 50_000 // 32
+    rows += p.flush()
+    assert len(rows) == 50_000 and len({r[5] for r in rows}) <= 25 + 1
+
+
 # ---- the pipeline --------------------------------------------------------------------------------------
 
 

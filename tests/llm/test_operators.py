@@ -6,6 +6,7 @@ import zlib
 from collections import Counter, defaultdict
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -114,8 +115,15 @@ def test_token_counts_of_documents(spark, rows):
     scores = trie_counts.zipf_scores(trie_counts.model_pieces(packing.tokenizer_path("piece_bpe_32k.model")))
     byte_score = min(scores.values()) - 1
     got = {r.doc_id: r for r in queries()["op3_trie_token_counts"](spark, SF).collect()}
-    for d, t in rows[:25]:
-        each = [brute.unigram("▁" + w, scores, byte_score) for w in brute.words(t)]
+    known = {}
+
+    def one(w):
+        if w not in known:
+            known[w] = brute.unigram("▁" + w, scores, byte_score)
+        return known[w]
+
+    for d, t in rows:  # all of them
+        each = [one(w) for w in brute.words(t)]
         assert (got[d].n_pretokens, got[d].n_tokens, got[d].score_micronats) == (len(each), sum(e[1] for e in each), sum(e[0] for e in each))
     corpus = trie_counts.terminal_counts(documents(spark)).agg(F.sum("occurrences"), F.sum(F.col("occurrences") * F.col("n_tokens"))).first()
     assert tuple(corpus) == (sum(r.n_pretokens for r in got.values()), sum(r.n_tokens for r in got.values()))
@@ -174,6 +182,23 @@ def test_blocks_lose_no_link(spark, lanes, most_lanes):
     assert {k: v for k, v in want.items() if k in got or v != k} == {k: got[k] for k in got}
 
 
+def test_a_large_cluster_costs_its_rows(spark, monkeypatch):
+    """Prints around one centre, and a few far ones in the same blocks: parts are not compared in pairs."""
+    rng = random.Random(4)
+    centre = rng.getrandbits(64)
+    prints = {centre} | {centre ^ (1 << a) ^ (1 << b) for a in range(64) for b in range(a)}
+    far = {centre ^ ((1 << 40) - 1 << 20) ^ (1 << k) for k in range(12)}
+    compared = []
+    whole = simhash.dealt
+    monkeypatch.setattr(simhash, "dealt", lambda rows, by: (compared.append(rows.count()), whole(rows, by))[1])
+    signed = [(p - (1 << 64) if p >> 63 else p,) for p in sorted(prints | far)]
+    links = simhash.near_links(spark.createDataFrame(signed, "fp bigint"), most_lanes=64)
+    got = {r.node: r.root for r in components(links).collect()}
+    root = lambda own: {got[p - (1 << 64) if p >> 63 else p] for p in own}
+    assert len(root(prints)) == len(root(far)) == 1 and root(prints) != root(far)
+    assert sum(compared) < 4 * 5 * len(signed)
+
+
 def test_band_keys_cover_the_radius():
     rng = random.Random(2)
     for n in (10, 10_000, 10**6, 10**9):
@@ -213,9 +238,11 @@ def test_base_spans(spark, rows):
 def test_entropy_spans(spark):
     rng = random.Random(4)
     strong = "".join(rng.choice(secrets.ALPHABET[:62]) for _ in range(40))
-    texts = [f"a {strong} b", "q" * 30 + "1", f"{'xy1' * 12}", f"EXAMPLE{strong}", "schön " + "wortwortwortwortwortwort", f"{'x1' * 15}{strong}"]
+    texts = [f"a {strong} b", "q" * 30 + "1", f"{'xy1' * 12}", "EXAMPLE" + strong[:19], "schön " + "wortwortwortwortwortwort", f"{'x1' * 15}{strong}", f"sample_key={strong}/example/{strong}"]
     got = [r.spans for r in secrets.scanned(spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")).orderBy("doc_id").collect()]
     assert got[0] == "entropy_base64:2:42" and got[1:5] == ["", "", "", ""]
+    # only windows beside the allow list are suppressed: of "sample" and "example", not the keys that follow
+    assert [tuple(map(int, x.split(":")[1:])) for x in got[6].split(",")] == [(6, 52), (59, 100)]
     _, start, end = got[5].split(":")
     text, w = texts[5], secrets.WINDOW
     hits = [s for s in range(len(text) - w + 1) if brute.entropy(text[s : s + w]) >= secrets.CLASSES[-1].least_bits - 1e-6]
@@ -332,6 +359,40 @@ def test_chain_feeds_earlier_categories():
     assert abs(chain.models[1].weights[-1]) > 0.1 and not np.allclose(held_out, chain.probabilities(x))
 
 
+def test_folds_know_nothing_of_themselves(spark):
+    """Other labels in a fold change no out-of-fold probability of its own rows."""
+    rng = np.random.default_rng(1)
+    x = rng.normal(size=(400, 5)).astype(np.float32)
+    y = (x[:, :1] + rng.normal(size=(400, 1)) > 0).astype(np.float32)
+    fold = rng.integers(0, 4, 400)
+    other = y.copy()
+    other[fold == 2] = 1 - other[fold == 2]
+    a, b = (toxicity.Chain(("a",), {}).train(x, labels, fold) for labels in (y, other))
+    assert np.allclose(a[fold == 2], b[fold == 2]) and not np.allclose(a[fold != 2], b[fold != 2])
+    assert toxicity.fold_of(toxicity.words_of(b"Some Words, here!"), 4) == toxicity.fold_of(toxicity.words_of(b"some words here"), 4)
+
+
+def test_chain_against_plain_scores(spark, rows):
+    """Every document's probabilities, from the model's weights word by word."""
+    import math
+
+    docs = documents(spark)
+    model, _, _ = toxicity.train_chain(docs, C.table(spark, SF, "labels"))
+    got = {r.doc_id: r for r in toxicity.scored(docs, model).collect()}
+    names = list(model.vocabulary)
+    for d, t in rows:
+        text = t.encode()
+        words = toxicity.words_of(text)
+        x = [float(n in set(words)) for n in names] + toxicity.style_of(text, words, len(set(words)))
+        earlier = []
+        for m, c in zip(model.models, model.categories):
+            z = sum(float(w) * v for w, v in zip(m.weights, x + earlier)) + m.bias
+            earlier.append(1 / (1 + math.exp(-max(-30.0, min(30.0, z)))))
+            assert got[d][f"p_{c}"] == pytest.approx(earlier[-1], abs=1e-4)
+        if abs(earlier[-1] - model.thresholds[-1]) > 1e-3:
+            assert got[d].toxic == (earlier[-1] >= model.thresholds[-1])
+
+
 # ---- repeated strings ----------------------------------------------------------------------------------
 
 
@@ -368,6 +429,19 @@ def test_long_texts_in_pieces(spark, monkeypatch):
     assert pieces == whole()
 
 
+def test_structured_contexts_are_told_apart():
+    """Doubling patterns of two letters, on which sums modulo 2**64 alone agree in many bits."""
+    a, b = b"a", b"b"
+    for _ in range(7):
+        a, b = a + b, b + a
+    assert a != b and len(a) == 128
+    data = np.frombuffer(a + b, np.uint8)
+    for r in suffix.RESIDUES:
+        s = r.sums(data)
+        x, y = r.between(s, np.array([0, 128]), np.array([128, 256])).tolist()
+        assert x != y and x == sum((c + 1) * pow(r.base, i, r.prime) for i, c in enumerate(a)) % r.prime
+
+
 def test_prefix_intervals_give_all_occurrences():
     text = b"banana$bandana$"
     array = sorted(range(len(text)), key=lambda i: text[i:])
@@ -418,7 +492,7 @@ def test_encoder_equals_whole_texts():
     e = packing.WordEncoder(packing.tokenizer_path("word_bpe_49k.json"), most_words=50)
     texts = ["", "Don't stop! it's 3.14, naïve Ünïcödé…", "<|endoftext|> x<|STARTOFTEXT|>y z w", "ÉCOLE Straße ΣΑΣ ﬁ 漢字 é Å", "a--b __c__ d'ed 'll 's", json.dumps({"k": [1, 2]}), "\x1c\x85 tab\tnew\nline"]
     for _ in range(2):
-        for t, ids in zip(texts, e.encode([t.encode() for t in texts], 1)):
+        for t, ids in zip(texts, e.encode(pa.array(texts), 1)):
             assert ids.tolist() == [*e.tokenizer.encode(t, add_special_tokens=False).ids, 1], t
 
 
