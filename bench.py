@@ -88,7 +88,7 @@ def updates(spark, docs) -> dict:
     for clients in (1, 2, 4, 8, 16, 32):
         store = IndexStore(spark, scratch(spark, "bench"))
         s, _ = at_once(clients, lambda c, store=store: Updater(store).insert(late.where(f"client = {c}").drop("client")))
-        n, b = (sum(bytes_of[c][k] for c in range(clients)) for k in (0, 1))
+        n, b = (sum(bytes_of.get(c, (0, 0))[k] for c in range(clients)) for k in (0, 1))  # noqa: B023
         out[clients] = {"docs_per_s": round(n / s, 1), "docs_per_s_client": round(n / s / clients, 1), "kb_per_s": round(b / 1000 / s, 1)}
     one = docs.where("doc_id = 95")
     store, times = IndexStore(spark, scratch(spark, "bench")), []
