@@ -4,8 +4,9 @@ Measures of a text are columns over its words and lines; a rule is a row (name,
 and compile_rules turns the table into the projection of verdicts. Nothing here is a user function, and
 nothing is shuffled: a text is judged where it is read.
 
-Repeated windows: the 5-word windows of a text are hashed (64 and 32 bits of different functions), sorted,
-and neighbours with equal hashes give the places that occur twice; their union counts the words.
+Repeated windows: each word has a 64-bit hash, and 5-word windows with equal hashes throughout are equal.
+Sorting short hashes of the windows puts candidates side by side, so most texts need no more than one sort of
+numbers; the union of the places that occur twice counts the words.
 
 A null text has no words, and fails like any text with too few. Extra columns are ignored, repeated rows
 are judged alike.
@@ -43,42 +44,69 @@ RULES = (
 
 
 def split_words(text: Column) -> Column:
-    return F.regexp_extract_all(text, F.lit(C.WORD), F.lit(0))
+    """Words of a text: its blanks become spaces, at which it is split."""
+    return F.array_remove(F.split(F.regexp_replace(text, r"[\x09-\x0D]", " "), " ", -1), "")
+
+
+PLACE_BITS = 20  # of a window's number beside its hash; longer texts are sorted with whole hashes
+PLACE = (1 << PLACE_BITS) - 1
+
+
+def union_of(starts: Column, window: int) -> Column:
+    """Words in the windows that begin at the places."""
+    zero = F.struct(F.lit(0).alias("n"), F.lit(0).alias("end"))
+    return F.aggregate(F.sort_array(starts), zero, lambda s, i: F.struct((s["n"] + (i + window - F.greatest(s["end"], i))).alias("n"), (i + window).alias("end")), lambda s: s["n"])
+
+
+def neighbours(values: Column, same) -> Column:
+    """Places 1.. of a sorted array whose value is the same as the one before."""
+    return F.when(F.size(values) < 2, F.array().cast("array<int>")).otherwise(F.filter(F.sequence(F.lit(1), F.greatest(F.size(values) - 1, F.lit(1))), lambda j: same(F.get(values, j - 1), F.get(values, j))))
+
+
+def repeated_words(d: DataFrame, carry: Sequence[str], window: int) -> DataFrame:
+    """carry and n_repeat_words, from ``hashes`` of the words (held, one array of numbers a text).
+
+    Sorted are numbers of 44 bits of a window's hash and its place, so neighbours with equal bits are the
+    candidates; their word hashes are compared. Where candidates differ after all, and in texts of very many
+    words, windows are sorted by all their word hashes instead.
+    """
+    n = F.size("hashes") - (window - 1)
+    place = F.lit(PLACE).cast("long")
+    parts = lambda i: [F.get("hashes", i + k) for k in range(window)]
+    places = F.when(n < 1, F.array().cast("array<int>")).otherwise(F.sequence(F.lit(0), F.greatest(n - 1, F.lit(0))))
+    packed = F.when(n > PLACE, F.array().cast("array<bigint>")).otherwise(F.transform(places, lambda i: F.xxhash64(*parts(i)).bitwiseAND(F.lit(~PLACE).cast("long")).bitwiseOR(i.cast("long"))))
+    d = C.held(d, [*carry, "hashes"], packed=F.sort_array(packed))
+    d = C.held(d, [*carry, "hashes", "packed"], at=neighbours(F.col("packed"), lambda a, b: F.shiftright(a.bitwiseXOR(b), PLACE_BITS) == 0))
+    number = lambda j: F.get("packed", j).bitwiseAND(place).cast("int")
+    agree = F.forall("at", lambda j: F.slice("hashes", number(j - 1) + 1, window) == F.slice("hashes", number(j) + 1, window))
+    starts = F.flatten(F.transform("at", lambda j: F.array(number(j - 1), number(j))))
+    d = C.held(d, [*carry, "hashes"], quick=F.when((n <= PLACE) & (F.size("at") == 0), F.lit(0)).when((n <= PLACE) & agree, union_of(starts, window)))
+    whole = F.sort_array(F.transform(places, lambda i: F.struct(F.slice("hashes", i + 1, window).alias("h"), i.alias("i"))))
+    d = C.held(d, [*carry, "quick"], whole=F.when(F.col("quick").isNull(), whole))
+    d = C.held(d, [*carry, "quick", "whole"], at=F.when(F.col("quick").isNull(), neighbours(F.col("whole"), lambda a, b: a["h"] == b["h"])))
+    starts = F.flatten(F.transform("at", lambda j: F.array(F.get("whole", j - 1)["i"], F.get("whole", j)["i"])))
+    return C.held(d, carry, n_repeat_words=F.coalesce("quick", union_of(starts, window)).cast("long"))
 
 
 def measures(docs: DataFrame, carry: Sequence[str], *, text_col: str = "text", window: int = 5) -> DataFrame:
     """carry and the counts that rules are about."""
     text = F.coalesce(F.col(text_col), F.lit(""))
-    d = docs.select(*carry, text.alias("text"), split_words(text).alias("words"))
+    d = C.held(docs.select(*carry, text.alias("text")), [*carry, "text"], words=split_words(F.col("text")))
     lines = F.filter(F.split("text", "\n", -1), lambda x: x.rlike(r"[^\x20\x09-\x0D]"))
-    places = F.when(F.size("words") >= window, F.sequence(F.lit(1), F.size("words") - (window - 1))).otherwise(F.array().cast("array<int>"))
-
-    def hashed(i: Column) -> Column:
-        part = F.slice("words", i, window)
-        return F.struct(F.xxhash64(part).alias("h"), F.hash(part).alias("g"), i.alias("i"))
-
-    d = d.select(
-        *carry,
-        F.size("words").cast("long").alias("n_words"),
-        F.length(F.translate("text", C.BLANKS, "")).cast("long").alias("word_chars"),
-        (F.length("text") - F.length(F.translate("text", SYMBOLS, ""))).cast("long").alias("n_symbols"),
-        lines.alias("lines"),
-        F.size(F.filter("words", lambda w: F.lower(w).isin(*dict.fromkeys(STOP_WORDS)))).cast("long").alias("n_stop_words"),
-        F.sort_array(F.transform(places, hashed)).alias("windows"),
-    )
-    n = F.size("windows")
-    pairs = F.filter(F.arrays_zip(F.slice("windows", 1, F.greatest(n - 1, F.lit(0))).alias("a"), F.slice("windows", 2, F.greatest(n - 1, F.lit(0))).alias("b")), lambda x: (x["a"]["h"] == x["b"]["h"]) & (x["a"]["g"] == x["b"]["g"]))
-    starts = F.sort_array(F.flatten(F.transform(pairs, lambda x: F.array(x["a"]["i"], x["b"]["i"]))))
-    zero = F.struct(F.lit(0).alias("n"), F.lit(0).alias("end"))
-    covered = F.aggregate(starts, zero, lambda s, i: F.struct((s["n"] + (i + window - F.greatest(s["end"], i))).alias("n"), (i + window).alias("end")), lambda s: s["n"])
-    # held: filters on the counts stay above them
-    return C.held(
+    longest = max(map(len, STOP_WORDS))
+    d = C.held(
         d, carry,
-        n_words=F.col("n_words"), word_chars=F.col("word_chars"), n_symbols=F.col("n_symbols"), n_stop_words=F.col("n_stop_words"),
-        n_lines=F.size("lines").cast("long"),
-        n_dup_lines=(F.size("lines") - F.size(F.array_distinct("lines"))).cast("long"),
-        n_repeat_words=covered.cast("long"),
+        n_words=F.size("words").cast("long"),
+        word_chars=F.length(F.array_join("words", "")).cast("long"),
+        n_symbols=(F.length("text") - F.length(F.translate("text", SYMBOLS, ""))).cast("long"),
+        lines=lines,
+        n_stop_words=F.size(F.filter("words", lambda w: (F.length(w) <= longest) & F.lower(w).isin(*dict.fromkeys(STOP_WORDS)))).cast("long"),
+        hashes=F.transform("words", lambda w: F.xxhash64(w)),
     )
+    counts = ["n_words", "word_chars", "n_symbols", "n_stop_words"]
+    d = C.held(d, [*carry, *counts, "hashes"], n_lines=F.size("lines").cast("long"), n_dup_lines=(F.size("lines") - F.size(F.array_distinct("lines"))).cast("long"))
+    # held: filters on the counts stay above them
+    return repeated_words(d, [*carry, *counts, "n_lines", "n_dup_lines"], window)
 
 
 def ratios() -> dict[str, Column]:
