@@ -2,7 +2,7 @@
 
 The score of a pair is the smaller of its two ordered counts over the product of both words' totals. The
 simple way counts ordered pairs, joins the table with itself for the other order, and sums postings anew for
-each side of each pair. The optimized way folds both orders of a pair into one row while counting (the
+each side. The optimized way folds both orders of a pair into one row while counting (the
 partial aggregate is the combiner), keeps pairs seen in both orders, and scores with a table of totals that
 leaves out words of one occurrence (a Bloom filter tells which these are). Both give the same result.
 """
@@ -21,7 +21,16 @@ COLUMNS = ("w1", "w2", "c12", "c21", "h1", "h2", "score")
 
 def pair_counts(docs: DataFrame, **analyzer) -> DataFrame:
     """(w1, w2, hits): how often w1 stands right before w2."""
-    return adjacent_pairs(docs, **analyzer).groupBy("w1", "w2").agg(F.count(F.lit(1)).alias("hits"))
+    return _counted(adjacent_pairs(docs, **analyzer))
+
+
+def _counted(pairs: DataFrame) -> DataFrame:
+    return pairs.groupBy("w1", "w2").agg(F.count(F.lit(1)).alias("hits"))
+
+
+def _turned(pairs: DataFrame) -> DataFrame:
+    rest = [c for c in pairs.columns if c not in ("w1", "w2")]
+    return pairs.select(F.col("w2").alias("w1"), F.col("w1").alias("w2"), *rest)
 
 
 def word_hits(freq: DataFrame) -> DataFrame:
@@ -40,17 +49,24 @@ def score(c12, c21, h1, h2):
 
 
 def simple(docs: DataFrame, freq: DataFrame, threshold: float = 0.1, include_self: bool = False, **analyzer) -> DataFrame:
-    """The plain algorithm: ordered pairs, then simple_scores."""
-    return simple_scores(pair_counts(docs, **analyzer), freq, threshold, include_self)
+    """The plain algorithm: ordered pairs, then simple_scores. The other order is turned before it is counted, so that
+    both counts lie by the same key and their join moves neither again."""
+    pairs = adjacent_pairs(docs, **analyzer)
+    return simple_scores(_counted(pairs), freq, threshold, include_self, _counted(_turned(pairs)))
+
 
+def simple_scores(ordered: DataFrame, freq: DataFrame, threshold: float = 0.1, include_self: bool = False, turned: DataFrame | None = None) -> DataFrame:
+    """Scores of (w1, w2, hits); totals of all words are summed from the postings for each side.
 
-def simple_scores(ordered: DataFrame, freq: DataFrame, threshold: float = 0.1, include_self: bool = False) -> DataFrame:
-    """Scores of (w1, w2, hits); totals are summed from the postings for every pair, which is what makes it slow."""
-    back = ordered.select(F.col("w1").alias("w2"), F.col("w2").alias("w1"), F.col("hits").alias("c21"))
-    both = ordered.withColumnRenamed("hits", "c12").join(back, ["w1", "w2"]).where("w1 <= w2" if include_self else "w1 < w2")
-    first = both.join(freq.select(F.col("term").alias("w1"), F.col("tf").alias("t1")), "w1").groupBy("w1", "w2", "c12", "c21").agg(F.sum("t1").alias("h1"))
-    second = first.join(freq.select(F.col("term").alias("w2"), F.col("tf").alias("t2")), "w2").groupBy("w1", "w2", "c12", "c21", "h1").agg(F.sum("t2").alias("h2"))
-    scored = second.withColumn("score", score(*(F.col(c) for c in ("c12", "c21", "h1", "h2"))))
+    They are summed before the join: a pair would else meet every posting of both its words, rows that grow with
+    the pairs of a word times its documents.
+    """
+    kept = "w1 <= w2" if include_self else "w1 < w2"
+    back = (_turned(ordered) if turned is None else turned).withColumnRenamed("hits", "c21")
+    both = ordered.withColumnRenamed("hits", "c12").where(kept).join(back.where(kept), ["w1", "w2"])
+    for word, hits in (("w1", "h1"), ("w2", "h2")):
+        both = both.join(word_hits(freq).select(F.col("term").alias(word), F.col("hits").alias(hits)), word)
+    scored = both.withColumn("score", score(*(F.col(c) for c in ("c12", "c21", "h1", "h2"))))
     return scored.where(F.col("score") >= threshold).select(*COLUMNS)
 
 

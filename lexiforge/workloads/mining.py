@@ -7,7 +7,7 @@ from pyspark.sql import DataFrame, SparkSession
 from ..operators import bloom, build, mining
 from ..sources.load import load_documents
 from .index import HTML
-from .registry import freq_sql, index_of, query, tok
+from .registry import freq_sql, index_of, postings_of, query, tok
 
 #: A threshold with a non-empty answer at every size of the given tables; the experiment's own is 0.1.
 LOW, PUBLISHED = 0.001, 0.1
@@ -51,7 +51,7 @@ def word_hits(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def _mine(how, threshold: float = LOW, **options):
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        return how(load_documents(spark, sf_dir), index_of(spark, sf_dir).freq, threshold, **options)
+        return how(load_documents(spark, sf_dir), postings_of(spark, sf_dir), threshold, **options)
 
     return run
 

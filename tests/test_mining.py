@@ -72,6 +72,37 @@ def test_bound(spark):
     assert scored.where("score > 1.0 / greatest(h1, h2) or score > 0.5").count() == 0
 
 
+def joined_rows(df):
+    """Rows that the joins of a finished query put out."""
+
+    def walk(node):
+        inner = "executedPlan" if node.nodeName().startswith("AdaptiveSparkPlan") else "plan" if node.nodeName().endswith("QueryStage") else None
+        below = [getattr(node, inner)()] if inner else [node.children().apply(k) for k in range(node.children().size())]
+        own = [node.metrics().get("numOutputRows").get().value()] if node.nodeName().endswith("Join") else []
+        return own + [n for b in below for n in walk(b)]
+
+    df.collect()
+    return walk(df._jdf.queryExecution().executedPlan())
+
+
+def test_simple_scores_meet_totals_not_postings(spark):
+    """A word of 500 documents and 40 pairs: its postings once met each of its pairs."""
+    d = written(corpus(spark, *[" ".join(f"w{k} the w{k}" for k in range(40))] * 500), "hot")
+    ordered, freq = written(mining.pair_counts(d), "hot-pairs"), written(build.freq_postings(d), "hot-freq")
+    got = mining.simple_scores(ordered, freq, 0.0)
+    rows = joined_rows(got)
+    assert len(rows) == 3 and 0 < max(rows) <= ordered.count()
+    assert {tuple(r) for r in got.collect()} == {tuple(r) for r in mining.optimized(d, freq, 0.0).collect()}
+
+
+def test_mining_builds_no_index(spark):
+    from lexiforge.workloads import QUERIES, registry
+
+    at = SF + "/."  # a path no index was built for
+    assert QUERIES["synonyms_simple"](spark, at).count() == QUERIES["synonyms_optimized"](spark, SF).count() > 0
+    assert (spark.sparkContext.applicationId, at, "documents") not in registry._INDEXES
+
+
 def test_bloom_ways_agree(spark, monkeypatch):
     t = index_of(spark, SF).terms
     f = bloom.build(t.where("hits > 1").select("term"), "term", 0.05)
