@@ -97,15 +97,21 @@ def scored(pairs: DataFrame, totals: DataFrame, threshold: float, use_bloom: boo
     elif buffer != "auto":
         raise ValueError(f"buffer: {buffer}")
     p = pairs
-    filter_ = bloom_filter.build(totals, "term") if use_bloom else None
+    if use_bloom:
+        # each step below reads what is written here: a union's branches would else count the pairs anew, the filter
+        # sum the totals anew, and plans with an exchange show the filter's constant in every update
+        totals, p = written(totals, "totals"), written(pairs, "pairs")
+        filter_ = bloom_filter.build(totals, "term")
+        for word in ("lo", "hi"):
+            p = bloom_filter.might_contain(p, word, filter_, f"known_{word}")
+        p = written(p, "probed")
     for word, hits in (("lo", "h1"), ("hi", "h2")):
         side = totals.select(F.col("term").alias(word), F.col("hits").alias(hits))
-        if filter_ is None:
+        if not use_bloom:
             p = p.join(side, word, "left")
             continue
-        p = bloom_filter.might_contain(p, word, filter_, "known")
-        looked_up = p.where("known").drop("known").join(side, word, "left")
-        p = looked_up.unionByName(p.where("not known").drop("known").withColumn(hits, F.lit(None).cast("bigint")))
+        looked_up = p.where(f"known_{word}").join(side, word, "left")
+        p = looked_up.unionByName(p.where(f"not known_{word}").withColumn(hits, F.lit(None).cast("bigint")))
     p = p.select(F.col("lo").alias("w1"), F.col("hi").alias("w2"), F.col("fwd").alias("c12"), F.col("rev").alias("c21"), F.coalesce("h1", F.lit(1)).cast("bigint").alias("h1"), F.coalesce("h2", F.lit(1)).cast("bigint").alias("h2"))
     return p.withColumn("score", score(*(F.col(c) for c in ("c12", "c21", "h1", "h2")))).where(F.col("score") >= threshold).select(*COLUMNS)
 

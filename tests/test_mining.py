@@ -95,6 +95,13 @@ def test_simple_scores_meet_totals_not_postings(spark):
     assert {tuple(r) for r in got.collect()} == {tuple(r) for r in mining.optimized(d, freq, 0.0).collect()}
 
 
+def test_bloom_counts_pairs_once(spark):
+    """The branches of its unions read written pairs, and no plan with an exchange holds the filter."""
+    d = written(corpus(spark, "x y x z y y", "y z x", "a b a"), "bloom")
+    plan = mining.optimized(d, build.freq_postings(d), 0.01, use_bloom=True)._jdf.queryExecution().executedPlan().toString()
+    assert "Generate" not in plan and "xxhash64" not in plan
+
+
 def test_mining_builds_no_index(spark):
     from lexiforge.workloads import QUERIES, registry
 
