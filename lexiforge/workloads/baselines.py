@@ -10,6 +10,7 @@ from ..functions.text import term_histogram
 from ..operators import build, mining, stats
 from ..session import scratch, written
 from ..sources.load import load_documents, write_document_store
+from ..streaming.windows import remembered
 from .mining import PUBLISHED, both_orders_sql, pairs_sql
 from .registry import freq_sql, query, stats_sql
 from .updates import BATCH, batch_store
@@ -38,13 +39,12 @@ def rebuild_only_index(spark: SparkSession, sf_dir: str) -> DataFrame:
 def in_memory_view(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Near-real-time search by a view in memory beside the stored index: visible at once, gone with its session.
 
-    The memory sink keeps its rows on the driver; that is this baseline's nature, durable segments don't.
+    Spark's memory sink would keep all its rows on the driver; here they are in the executors' memory.
     """
     store = batch_store(spark, sf_dir)
     late = written(load_documents(spark, sf_dir).where(f"not ({BATCH})").select("doc_id", "content"), "late")
     path, name = late.inputFiles()[0].rsplit("/", 1)[0], f"view_{uuid.uuid4().hex}"
-    counts = term_histogram(spark.readStream.schema(late.schema).parquet(path), "arrow")
-    counts.writeStream.format("memory").queryName(name).trigger(availableNow=True).start().awaitTermination()
+    remembered(term_histogram(spark.readStream.schema(late.schema).parquet(path), "arrow")).createOrReplaceTempView(name)
     return store.table("freq").select("term", "doc_id", "tf").unionByName(spark.table(name))
 
 

@@ -170,3 +170,12 @@ def test_in_memory_view_is_no_store(spark, store):
     assert spark.table("view").count() == 1
     spark.catalog.dropTempView("view")
     assert postings(IndexStore(spark, store.root)) == BASE
+
+
+def test_in_memory_view_is_in_the_executors(spark):
+    """Its rows are cached where they were counted; the memory sink's plan held them on the driver as local rows."""
+    df = QUERIES["in_memory_view"](spark, SF)
+    plan = df._jdf.queryExecution().withCachedData().toString()
+    assert "InMemoryRelation" in plan and "MemoryPlan" not in plan
+    late = df.where("doc_id % 100 >= 93")
+    assert late.count() > 0 and late.select("term", "doc_id").distinct().count() == late.count()
