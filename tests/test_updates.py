@@ -179,3 +179,18 @@ def test_in_memory_view_is_in_the_executors(spark):
     assert "InMemoryRelation" in plan and "MemoryPlan" not in plan
     late = df.where("doc_id % 100 >= 93")
     assert late.count() > 0 and late.select("term", "doc_id").distinct().count() == late.count()
+
+
+def test_rated_rows_are_those_of_the_table(spark):
+    """Any number of rows, repeated and null keys: each row arrives once."""
+    from lexiforge.streaming import windows
+
+    def got(*keys):
+        df = spark.createDataFrame([(k,) for k in keys], "id bigint").repartition(3)
+        return sorted(tuple(r) for r in windows.rated(df, "id", 3).collect())
+
+    assert got(9, 5, 5, None, 700, 6, 8) == [(0, 3, 10), (1, 3, 23), (2, 1, 700)]
+    assert got(4) == [(0, 1, 4)] and got() == []
+    q = QUERIES["stream_rate"](spark, SF).collect()
+    e = spark.read.parquet(f"{SF}/events.parquet")
+    assert sum(r.n for r in q) == e.count() and sum(r.total for r in q) == e.agg(F.sum("event_id")).first()[0]
