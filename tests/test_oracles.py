@@ -27,3 +27,8 @@ def test_entry(spark):
 def test_no_near_copies_by_rare_terms():
     """They missed every group of five or more; near copies are found by llm/near.py alone."""
     assert "near_copy_candidates" not in QUERIES and "near_copy_candidates" not in ORACLES
+
+
+def test_no_query_returns_constants_alone():
+    """The feature matrix is a table of the README: it was a query that read no table."""
+    assert "feature_matrix" not in QUERIES and "feature_matrix" not in ORACLES
